@@ -102,9 +102,9 @@ def _neighbours(least: int):
         key, near, far = None, None, None
         for b in batches:
             out: list[tuple] = []
-            for row in zip(*[b.column(c).to_pylist() for c in ("key", "piece", "lefts", "rights", "low", "high", "id")]):
-                k, piece, lefts, rights, low, high, ident = row
-                now = (piece, lefts.split(), rights.split(), low, high, ident)
+            for row in zip(*[b.column(c).to_pylist() for c in ("key", "piece", "lefts", "rights", "low", "high", "id", "last_id")]):
+                k, piece, lefts, rights, low, high, ident, last = row
+                now = (piece, lefts.split(), rights.split(), low, high, ident, last)
                 if k != key:
                     key, near, far = k, None, None
                 other = near
@@ -113,14 +113,14 @@ def _neighbours(least: int):
                 if other:
                     left, right = _common(now[1], other[1]), _common(now[2], other[2])
                     if left + right >= least:
-                        out.append((k, piece, left, right, other[5]))
-                        out.append((k, other[0], left, right, ident))
+                        out.append((k, piece, left, right, other[5], other[6]))
+                        out.append((k, other[0], left, right, ident, last))
                 if near and not low == high == near[3] == near[4]:
                     far = near
                 near = now
             if out:
-                kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64())
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), kinds)], ["key", "piece", "l", "r", "other"])
+                kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64())
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), kinds)], ["key", "piece", "l", "r", "other", "last"])
 
     return run
 
@@ -156,7 +156,7 @@ def repeated_passages(docs: DataFrame, id_column: str = "doc_id", text_column: s
 
     Columns: ``id``, ``h`` (hash of the text), ``spans`` (words covered by matches, from 0, end
     exclusive), ``copies`` (the parts of which a document with a smaller id has the same words),
-    ``n_words`` covered, ``other_id`` (the smallest id of a compared partner). Words are compared as
+    ``n_words`` covered, ``other_id`` (the id of a document that it was matched with). Words are compared as
     cut by white space, A-Z lower-cased. Rows with equal id and text are one document. Null, empty and
     shorter texts, and repetition inside one document, give nothing. Null ids count as documents by
     their text; they own no copy and have none.
@@ -173,19 +173,19 @@ def repeated_passages(docs: DataFrame, id_column: str = "doc_id", text_column: s
     pieces = around.mapInArrow(_pieces(least, gram), "key long, lefts binary, rights binary, id long, h long, pos int")
     pieces = scratch.write(pieces.withColumn("piece", F.xxhash64("lefts", "rights")).withColumn("doc", doc), "pieces")
 
-    classes = pieces.groupBy("key", "piece", "lefts", "rights").agg(F.min("doc").alias("low"), F.max("doc").alias("high"), F.min("id").alias("id"))
-    columns = "key long, piece long, l int, r int, other long"
+    classes = pieces.groupBy("key", "piece", "lefts", "rights").agg(F.min("doc").alias("low"), F.max("doc").alias("high"), F.min("id").alias("id"), F.max("id").alias("last_id"))
+    columns = "key long, piece long, l int, r int, other long, last long"
     dealt = classes.repartition("key")
     by_right = dealt.sortWithinPartitions("key", "rights", "lefts").mapInArrow(_neighbours(least), columns)
     by_left = dealt.sortWithinPartitions("key", "lefts", "rights").mapInArrow(_neighbours(least), columns)
     n_words = lambda c: F.when(F.length(c) == 0, 0).otherwise(F.size(F.split(c.cast("string"), " ")))
-    inside = classes.where("low <> high").select("key", "piece", n_words(F.col("lefts")).alias("l"), n_words(F.col("rights")).alias("r"), F.col("id").alias("other"))
+    inside = classes.where("low <> high").select("key", "piece", n_words(F.col("lefts")).alias("l"), n_words(F.col("rights")).alias("r"), F.col("id").alias("other"), F.col("last_id").alias("last"))
     matches = inside.where(F.col("l") + F.col("r") >= least).unionByName(by_right).unionByName(by_left)
-    matches = matches.groupBy("key", "piece", "l", "r").agg(F.min("other").alias("other"))
+    matches = matches.groupBy("key", "piece", "l", "r").agg(F.min("other").alias("other"), F.max("last").alias("last"))
     hits = pieces.select("key", "piece", "id", "h", "pos").join(matches, ["key", "piece"])
     hits = hits.select(
         F.struct("id", "h").alias("d"),
-        F.struct((F.col("pos") - F.col("l")).alias("start"), (F.col("pos") + F.col("r")).alias("end"), F.coalesce(F.col("other") < F.col("id"), F.lit(False)).alias("later"), "other").alias("x"),
+        F.struct((F.col("pos") - F.col("l")).alias("start"), (F.col("pos") + F.col("r")).alias("end"), F.coalesce(F.col("other") < F.col("id"), F.lit(False)).alias("later"), F.when(F.col("other") != F.col("id"), F.col("other")).otherwise(F.col("last")).alias("other")).alias("x"),
     )
     by_doc = hits.groupBy("d").agg(F.collect_set("x").alias("x"))
     span = "array<struct<start:int,end:int>>"
