@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ballgraph.llm import decontaminate, embedding_dedup, language, line_dedup, packing, simhash, suffix_dedup, warc
+from ballgraph.llm import chat, decontaminate, embedding_dedup, language, line_dedup, packing, quality, simhash, suffix_dedup, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -46,6 +46,14 @@ def op8_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return embedding_dedup.near_vectors(_table(spark, sf_dir, "embeddings"))
 
 
+def op9_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.score_documents(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+
+
+def op10_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat.format_conversations(_table(spark, sf_dir, "conversations"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f
     for f in (
@@ -57,6 +65,8 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
         op6_decontamination,
         op7_warc_revisits,
         op8_embedding_near_dedup,
+        op9_quality_classifier,
+        op10_chat_formatting,
     )
 }
-ORACLES: dict[str, str] = {"op2_line_dedup": line_dedup.ORACLE, "op7_warc_revisits": warc.ORACLE}
+ORACLES: dict[str, str] = {"op2_line_dedup": line_dedup.ORACLE, "op7_warc_revisits": warc.ORACLE, "op10_chat_formatting": chat.ORACLE}
