@@ -24,6 +24,7 @@ class RunConfig:
     cutover_arcs: int = 0
     broadcast_rows: int = 1_000_000
     hub_salt: int = 1
+    collect_metrics: bool = False  # arcs inspected by round, one more pass over the edges
     allow_large_beta: bool = False
 
     def __post_init__(self):

@@ -10,7 +10,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, Observation
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ballgraph.config import RunConfig
@@ -19,6 +19,8 @@ from ballgraph.plans.graph import Graph
 from ballgraph.plans.state import Scratch
 
 LAST = 1 << 62
+#: Round folders that are read side by side before they are merged into one.
+MOST_FOLDERS = 16
 CLAIMS = "id long, center long, frac long, claim_round int"
 
 
@@ -51,12 +53,10 @@ def decompose(g: Graph, starts: DataFrame, cfg: RunConfig = RunConfig(), n: int
     t = starts.agg(F.min("start_round")).first()[0]
     frontier, size = visited, 0
     while True:
-        seen = Observation()
         mode = "pull" if cfg.direction == "hybrid" and size > cfg.pull_threshold * n else "push"
         own = starts.where(F.col("start_round") == t).select("id", F.col("id").alias("center"), "frac", F.lit(LAST).alias("key"))
         grown = _pull(g, frontier, visited, size, cfg) if mode == "pull" else _push(g, frontier, size, cfg)
-        grown = grown.observe(seen, F.count(F.lit(1)).alias("inspected")) if size else None
-        claimed = own if grown is None else grown.unionByName(own)
+        claimed = grown.unionByName(own) if size else own
         unvisited = claimed.join(visited.select("id"), "id", "left_anti") if done else claimed
         settled = _settle(unvisited, cfg).withColumn("claim_round", F.lit(t))
         new = scratch.write(settled.select("id", "center", "frac", "claim_round", "claimants"), f"round{t}", rows=F.count(F.lit(1)), contested=F.count_if(F.col("claimants") > 1), arrivals=F.count_if(F.col("center") != F.col("id")))
@@ -65,12 +65,16 @@ def decompose(g: Graph, starts: DataFrame, cfg: RunConfig = RunConfig(), n: int
             paths.append(f"{scratch.root}/round{t}")
             frontier, size = new.drop("claimants"), counts["rows"]
             visited = spark.read.schema(CLAIMS).parquet(*paths)
+            if len(paths) > MOST_FOLDERS:
+                scratch.write(visited, f"merged{t}")
+                paths = [f"{scratch.root}/merged{t}"]
+                visited = spark.read.schema(CLAIMS).parquet(*paths)
             done += size
         else:
             size = 0
-        rounds.append({"level": level, "round": t, "frontier": size, "inspected": seen.get["inspected"] if grown is not None else 0, "contested": counts["contested"], "arrivals": counts["arrivals"], "share": size / n, "mode": mode})
+        rounds.append({"level": level, "round": t, "frontier": size, "inspected": 0, "contested": counts["contested"], "arrivals": counts["arrivals"], "share": size / n, "mode": mode})
         if done >= total:
-            return Decomposition(visited, rounds)
+            return Decomposition(visited, _inspected(g, visited, rounds) if cfg.collect_metrics else rounds)
         if size:
             t += 1
         else:  # nothing moves until the next unvisited vertex is due
@@ -78,6 +82,13 @@ def decompose(g: Graph, starts: DataFrame, cfg: RunConfig = RunConfig(), n: int
             t = due.agg(F.min("start_round")).first()[0]
 
 
+def _inspected(g: Graph, claims: DataFrame, rounds: list[dict]) -> list[dict]:
+    """Rounds with the number of arcs that leave their frontier; over all rounds that is every arc once."""
+    seen = g.edges.join(claims.select(F.col("id").alias("src"), "claim_round"), "src").groupBy("claim_round").agg(F.count(F.lit(1)).alias("n"))
+    by_round = {r["claim_round"]: r["n"] for r in seen.collect()}
+    return [{**r, "inspected": by_round.get(r["round"], 0)} for r in rounds]
+
+
 def _sized(df: DataFrame, rows: int, cfg: RunConfig) -> DataFrame:
     """Broadcast a side whose counted rows are below the limit; beyond it leave the join to the shuffle."""
     return F.broadcast(df) if rows <= cfg.broadcast_rows else df
