@@ -4,15 +4,16 @@ Only suffixes that start at minimiser positions are kept: in every ``least`` con
 run of ``gram`` words with the smallest hash starts one. A passage of ``least`` words or more that
 two documents share therefore has a kept suffix in both, at the same place of the passage.
 
-1. Every kept suffix gives a slim row (hash of its first ``gram`` words, document, position). Hashes
-   that one document only has end here.
-2. Surviving suffixes fetch the words around them: ``least`` to the right, ``least - gram`` to the
-   left, read backwards. Kept suffixes are never further apart than that, so the pieces around
-   successive suffixes of a longer passage join up to the whole of it. Equal pieces are counted, not
-   repeated.
-3. Pieces are sorted like suffixes, and each is compared word by word with its nearest neighbours of
-   other documents: once ordered by the words to the right, once by those to the left. What two
-   neighbours have in common is extended in both directions; ``least`` words in all make a match.
+1. Every kept suffix gives a slim row: a hash of its first ``gram`` words, a hash of the piece around
+   it (``least`` words to the right, ``least - gram`` to the left), document and place. First hashes
+   that one document only has end here. Kept suffixes are never further apart than a piece is long,
+   so the pieces around successive suffixes of a longer passage join up to the whole of it.
+2. Equal pieces (both hashes, 128 bits) of different documents match as a whole; they are counted,
+   not repeated.
+3. Where one beginning has several different pieces, one copy of each fetches its words. Pieces are
+   sorted like suffixes, and each is compared word by word with its nearest neighbours of other
+   documents: once ordered by the words to the right, once by those to the left. What two neighbours
+   have in common is extended in both directions; ``least`` words in all make a match.
 """
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ballgraph.llm.texts import WordHashes, gram_hashes, words_of
+from ballgraph.llm.texts import Stretches, WordHashes, mixed, words_of
 from ballgraph.plans.state import Scratch
 
 LEAST, GRAM = 50, 16
@@ -38,50 +39,58 @@ def minimisers(grams: np.ndarray, span: int) -> np.ndarray:
 
 
 def _suffixes(least: int, gram: int):
+    """Rows (id, doc, text) -> (key, piece, doc, id, spot); spot packs place, words left and right."""
+
     def run(batches):
         hashes = WordHashes()
         for b in batches:
-            ids, hs, keys, spots = [], [], [], []
-            for i, h, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2)):
+            ids, docs, keys, pieces, spots = [], [], [], [], []
+            for i, d, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2)):
                 words = words_of(text.as_py())
-                if len(words) < least:
+                n = len(words)
+                if n < least:
                     continue
-                grams = gram_hashes(hashes(words), gram)
+                stretch = Stretches(hashes(words))
+                starts = np.arange(n - gram + 1)
+                grams = stretch(starts, starts + gram)
                 at = minimisers(grams, least - gram + 1)
+                left, right = np.minimum(at, least - gram), np.minimum(n - at, least)
+                around = stretch(at - left, at) * np.uint64(31) + stretch(at, at + right) + (left * 64 + right).astype(np.uint64)
                 keys.append(grams[at].view(np.int64))
-                spots.append(at)
+                pieces.append(mixed(around).view(np.int64))
+                spots.append(at << 16 | left << 8 | right)
                 ids += [i] * len(at)
-                hs += [h] * len(at)
+                docs += [d] * len(at)
             if keys:
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.concatenate(keys)), pa.array(ids, pa.int64()), pa.array(hs, pa.int64()), pa.array(np.concatenate(spots).astype(np.int32))],
-                    ["key", "id", "h", "pos"],
+                    [pa.array(np.concatenate(keys)), pa.array(np.concatenate(pieces)), pa.array(docs, pa.int64()), pa.array(ids, pa.int64()), pa.array(np.concatenate(spots))],
+                    ["key", "piece", "doc", "id", "spot"],
                 )
 
     return run
 
 
-def _pieces(least: int, gram: int):
-    """Rows (id, h, text, spots) -> the words around each spot."""
+def _pieces():
+    """Rows (text, classes) -> the words of each class around the place of its copy in the text."""
+    names = ["key", "piece", "low", "high", "id", "last_id", "lefts", "rights"]
+
+    def batch(rows):
+        kinds = [pa.int64()] * 6 + [pa.binary()] * 2
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], names)
 
     def run(batches):
         for b in batches:
             out: list[tuple] = []
-            for i, h, text, spots in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), b.column(3).to_pylist()):
+            for text, classes in zip(b.column(0), b.column(1).to_pylist()):
                 words = words_of(text.as_py())
-                for s in spots:
-                    p = s["pos"]
-                    left = words[max(0, p - least + gram) : p][::-1]
-                    out.append((s["key"], b" ".join(left), b" ".join(words[p : p + least]), i, h, p))
-                    if len(out) >= 20_000:
-                        yield _batch(out)
+                for c in classes:
+                    p, left, right = c["spot"] >> 16, c["spot"] >> 8 & 255, c["spot"] & 255
+                    out.append((*(c[x] for x in names[:6]), b" ".join(words[p - left : p][::-1]), b" ".join(words[p : p + right])))
+                    if len(out) >= 10_000:
+                        yield batch(out)
                         out = []
             if out:
-                yield _batch(out)
-
-    def _batch(rows):
-        kinds = (pa.int64(), pa.binary(), pa.binary(), pa.int64(), pa.int64(), pa.int32())
-        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], ["key", "lefts", "rights", "id", "h", "pos"])
+                yield batch(out)
 
     return run
 
@@ -136,8 +145,8 @@ def _merged(batches):
             others.append(min((x["other"] for x in row if x["other"] is not None), default=None))
         kind = pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))
         yield pa.RecordBatch.from_arrays(
-            [*(pa.array(c) for c in (b.column(0).field("id"), b.column(0).field("h"))), pa.array(spans, kind), pa.array(cuts, kind), pa.array(words, pa.int64()), pa.array(others, pa.int64())],
-            ["id", "h", "spans", "copies", "n_words", "other_id"],
+            [b.column(0), pa.array(spans, kind), pa.array(cuts, kind), pa.array(words, pa.int64()), pa.array(others, pa.int64())],
+            ["doc", "spans", "copies", "n_words", "other_id"],
         )
 
 
@@ -163,33 +172,45 @@ def repeated_passages(docs: DataFrame, id_column: str = "doc_id", text_column: s
     """
     scratch = Scratch(docs.sparkSession, "suffixes")
     keyed = docs.select(F.col(id_column).cast("long").alias("id"), F.xxhash64(text_column).alias("h"), F.col(text_column).alias("text")).where("text is not null")
-    suffixes = keyed.mapInArrow(_suffixes(least, gram), "key long, id long, h long, pos int")
-    suffixes = scratch.write(suffixes, "suffixes")
-    doc = F.xxhash64("id", "h")
-    shared = suffixes.groupBy("key").agg(F.min(doc).alias("a"), F.max(doc).alias("z")).where("a <> z").select("key")
-    spots = suffixes.join(shared, "key", "left_semi").groupBy("id", "h").agg(F.collect_set(F.struct("pos", "key")).alias("spots"))
-    spots = spots.withColumnsRenamed({"id": "sid", "h": "sh"})
-    around = keyed.join(spots, F.col("id").eqNullSafe(F.col("sid")) & (F.col("h") == F.col("sh"))).select("id", "h", "text", "spots")
-    pieces = around.mapInArrow(_pieces(least, gram), "key long, lefts binary, rights binary, id long, h long, pos int")
-    pieces = scratch.write(pieces.withColumn("piece", F.xxhash64("lefts", "rights")).withColumn("doc", doc), "pieces")
-
-    classes = pieces.groupBy("key", "piece", "lefts", "rights").agg(F.min("doc").alias("low"), F.max("doc").alias("high"), F.min("id").alias("id"), F.max("id").alias("last_id"))
+    keyed = keyed.withColumn("doc", F.xxhash64("id", "h"))
+    row = "key long, piece long, doc long, id long, spot long"
+    suffixes = scratch.write(keyed.select("id", "doc", "text").mapInArrow(_suffixes(least, gram), row), "suffixes")
+    shared = suffixes.groupBy("key").agg(F.min("doc").alias("a"), F.max("doc").alias("z")).where("a <> z").select("key")
+    live = scratch.write(suffixes.join(shared, "key", "left_semi"), "live")
+    classes = live.groupBy("key", "piece").agg(
+        F.min("doc").alias("low"), F.max("doc").alias("high"), F.min("id").alias("id"), F.max("id").alias("last_id"), F.min_by("spot", "doc").alias("spot")
+    )
+    classes = scratch.write(classes, "classes")
+    several = classes.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key")
+    apart = classes.join(several, "key", "left_semi")
+    wanted = apart.groupBy("low").agg(F.collect_list(F.struct("key", "piece", "low", "high", "id", "last_id", "spot")).alias("classes"))
+    texts = keyed.select("doc", "text").join(wanted, F.col("doc") == F.col("low")).select("text", "classes")
+    pieces = texts.mapInArrow(_pieces(), "key long, piece long, low long, high long, id long, last_id long, lefts binary, rights binary")
+    pieces = scratch.write(pieces, "pieces")
+
     columns = "key long, piece long, l int, r int, other long, last long"
-    dealt = classes.repartition("key")
+    dealt = pieces.repartition("key")
     by_right = dealt.sortWithinPartitions("key", "rights", "lefts").mapInArrow(_neighbours(least), columns)
     by_left = dealt.sortWithinPartitions("key", "lefts", "rights").mapInArrow(_neighbours(least), columns)
-    n_words = lambda c: F.when(F.length(c) == 0, 0).otherwise(F.size(F.split(c.cast("string"), " ")))
-    inside = classes.where("low <> high").select("key", "piece", n_words(F.col("lefts")).alias("l"), n_words(F.col("rights")).alias("r"), F.col("id").alias("other"), F.col("last_id").alias("last"))
+    left, right = F.shiftright("spot", 8).bitwiseAND(F.lit(255)).cast("int"), F.col("spot").bitwiseAND(F.lit(255)).cast("int")
+    inside = classes.where("low <> high").select("key", "piece", left.alias("l"), right.alias("r"), F.col("id").alias("other"), F.col("last_id").alias("last"))
     matches = inside.where(F.col("l") + F.col("r") >= least).unionByName(by_right).unionByName(by_left)
     matches = matches.groupBy("key", "piece", "l", "r").agg(F.min("other").alias("other"), F.max("last").alias("last"))
-    hits = pieces.select("key", "piece", "id", "h", "pos").join(matches, ["key", "piece"])
+    hits = live.join(matches, ["key", "piece"]).withColumn("pos", F.shiftright("spot", 16).cast("int"))
     hits = hits.select(
-        F.struct("id", "h").alias("d"),
-        F.struct((F.col("pos") - F.col("l")).alias("start"), (F.col("pos") + F.col("r")).alias("end"), F.coalesce(F.col("other") < F.col("id"), F.lit(False)).alias("later"), F.when(F.col("other") != F.col("id"), F.col("other")).otherwise(F.col("last")).alias("other")).alias("x"),
+        "doc",
+        F.struct(
+            (F.col("pos") - F.col("l")).alias("start"),
+            (F.col("pos") + F.col("r")).alias("end"),
+            F.coalesce(F.col("other") < F.col("id"), F.lit(False)).alias("later"),
+            F.when(F.col("other") != F.col("id"), F.col("other")).otherwise(F.col("last")).alias("other"),
+        ).alias("x"),
     )
-    by_doc = hits.groupBy("d").agg(F.collect_set("x").alias("x"))
     span = "array<struct<start:int,end:int>>"
-    return by_doc.mapInArrow(_merged, f"id long, h long, spans {span}, copies {span}, n_words long, other_id long")
+    by_doc = hits.groupBy("doc").agg(F.collect_set("x").alias("x"))
+    found = by_doc.mapInArrow(_merged, f"doc long, spans {span}, copies {span}, n_words long, other_id long")
+    names = keyed.select("doc", "id", "h").distinct()
+    return found.join(names, "doc").select("id", "h", "spans", "copies", "n_words", "other_id")
 
 
 def without_copies(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text", least: int = LEAST, gram: int = GRAM) -> DataFrame:
@@ -203,6 +224,8 @@ def without_copies(docs: DataFrame, id_column: str = "doc_id", text_column: str
 
     @F.udf("string")
     def rest(text, copies):
+        if text is None or not copies:
+            return text
         marks = [m.span() for m in word.finditer(text)]
         out, at = [], 0
         for c in copies:
@@ -210,7 +233,7 @@ def without_copies(docs: DataFrame, id_column: str = "doc_id", text_column: str
             at = marks[c["end"] - 1][1]
         return "".join(out) + text[at:]
 
-    text = F.when(F.col("copies").isNull(), F.col(text_column)).otherwise(rest(F.col(text_column), F.coalesce("copies", F.array().cast("array<struct<start:int,end:int>>"))))
+    text = rest(F.col(text_column), "copies")
     return tied.select(*[text.alias(c) if c == text_column else docs[c] for c in docs.columns])
 
 

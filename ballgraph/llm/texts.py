@@ -43,6 +43,23 @@ def gram_hashes(word_hash: np.ndarray, n: int) -> np.ndarray:
     return mixed(out)
 
 
+class Stretches:
+    """Hashes of any stretches of a word sequence, from sums of words times powers."""
+
+    INVERSE = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
+
+    def __init__(self, word_hash: np.ndarray):
+        n = len(word_hash)
+        self.sums = np.zeros(n + 1, np.uint64)
+        np.cumsum(word_hash * powers(n), out=self.sums[1:])
+        self.back = np.ones(n + 1, np.uint64)
+        self.back[1:] = self.INVERSE
+        np.multiply.accumulate(self.back, out=self.back)
+
+    def __call__(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        return mixed((self.sums[end] - self.sums[start]) * self.back[start])
+
+
 class WordHashes:
     """xxHash of words, remembered while the vocabulary is below a fixed size."""
 
