@@ -70,7 +70,7 @@ def _theta(s: SparkSession, d: str) -> DataFrame:
 
 
 def _seconds(c: str):
-    return F.unix_seconds(F.col(c)).alias("t")
+    return F.expr(f"timestampdiff(SECOND, TIMESTAMP_NTZ '1970-01-01', CAST({c} AS TIMESTAMP_NTZ))").alias("t")
 
 
 def _range(s: SparkSession, d: str) -> DataFrame:
@@ -161,7 +161,7 @@ def _strings(s: SparkSession, d: str) -> DataFrame:
 
 def _dates(s: SparkSession, d: str) -> DataFrame:
     t = F.col("o_orderdate")
-    return orders(s, d).select("o_orderkey", F.year(t).alias("y"), F.date_trunc("month", t).alias("month"), F.unix_micros(t).alias("us"), (t + F.expr("INTERVAL 3 DAYS")).alias("due"))
+    return orders(s, d).select("o_orderkey", F.year(t).alias("y"), F.date_trunc("month", t).cast("timestamp_ntz").alias("month"), F.expr("timestampdiff(MICROSECOND, TIMESTAMP_NTZ '1970-01-01', CAST(o_orderdate AS TIMESTAMP_NTZ))").alias("us"), (t + F.expr("INTERVAL 3 DAYS")).alias("due"))
 
 
 def _maths(s: SparkSession, d: str) -> DataFrame:

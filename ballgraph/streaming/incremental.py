@@ -126,7 +126,7 @@ SELECT id, component FROM lab"""
 QUERIES = {
     "stream_incremental_components": (incremental_components, _ORACLE),
     "stream_tumbling": (_windowed(lambda: F.window("ts", "1 day")), "SELECT date_trunc('day', ts)::TIMESTAMP AS start, event_type, count(*)::BIGINT AS n FROM events GROUP BY 1, 2"),
-    "stream_sliding": (_windowed(lambda: F.window("ts", "1 day", "6 hours")), """SELECT (to_timestamp((epoch_us(ts) // 21600000000 - k) * 21600)::TIMESTAMP) AS start, event_type, count(*)::BIGINT AS n
+    "stream_sliding": (_windowed(lambda: F.window("ts", "1 day", "6 hours")), """SELECT make_timestamp((epoch_us(ts) // 21600000000 - k) * 21600000000) AS start, event_type, count(*)::BIGINT AS n
       FROM events, range(4) AS t(k) GROUP BY 1, 2"""),
     "stream_session": (sessions, """WITH a AS (SELECT user_id, ts, event_id, coalesce(ts - lag(ts) OVER w >= INTERVAL 30 MINUTE, true)::INT AS s FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)),
       b AS (SELECT *, sum(s) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS k FROM a) SELECT user_id, min(ts) AS start, count(*)::BIGINT AS n FROM b GROUP BY user_id, k"""),
