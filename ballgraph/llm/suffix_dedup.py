@@ -39,12 +39,15 @@ def minimisers(grams: np.ndarray, span: int) -> np.ndarray:
 
 
 def _suffixes(least: int, gram: int):
-    """Rows (id, doc, text) -> (key, piece, doc, id, spot); spot packs place, words left and right."""
+    """Rows (id, doc, text) -> (key, piece, doc, id, spots); a spot packs place, words left and right.
+
+    Pieces that come again in one document, as in periodic texts, are one row with several spots.
+    """
 
     def run(batches):
         hashes = WordHashes()
         for b in batches:
-            ids, docs, keys, pieces, spots = [], [], [], [], []
+            ids, docs, keys, pieces, spots, counts = [], [], [], [], [], []
             for i, d, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2)):
                 words = words_of(text.as_py())
                 n = len(words)
@@ -56,20 +59,29 @@ def _suffixes(least: int, gram: int):
                 at = minimisers(grams, least - gram + 1)
                 left, right = np.minimum(at, least - gram), np.minimum(n - at, least)
                 around = stretch(at - left, at) * np.uint64(31) + stretch(at, at + right) + (left * 64 + right).astype(np.uint64)
-                keys.append(grams[at].view(np.int64))
-                pieces.append(mixed(around).view(np.int64))
-                spots.append(at << 16 | left << 8 | right)
-                ids += [i] * len(at)
-                docs += [d] * len(at)
+                piece = mixed(around)
+                order = np.argsort(piece, kind="stable")
+                first = np.concatenate([[True], np.diff(piece[order]) != 0]) if len(order) else np.zeros(0, bool)
+                begins = np.nonzero(first)[0]
+                keys.append(grams[at][order[begins]].view(np.int64))
+                pieces.append(piece[order[begins]].view(np.int64))
+                spots.append((at << 16 | left << 8 | right)[order])
+                counts.append(np.diff(np.append(begins, len(order))))
+                ids += [i] * len(begins)
+                docs += [d] * len(begins)
             if keys:
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.concatenate(keys)), pa.array(np.concatenate(pieces)), pa.array(docs, pa.int64()), pa.array(ids, pa.int64()), pa.array(np.concatenate(spots))],
-                    ["key", "piece", "doc", "id", "spot"],
+                    [pa.array(np.concatenate(keys)), pa.array(np.concatenate(pieces)), pa.array(docs, pa.int64()), pa.array(ids, pa.int64()), _lists(np.concatenate(spots), np.concatenate(counts))],
+                    ["key", "piece", "doc", "id", "spots"],
                 )
 
     return run
 
 
+def _lists(values: np.ndarray, counts: np.ndarray) -> pa.ListArray:
+    return pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(counts)]), pa.int32()), pa.array(values))
+
+
 def _pieces():
     """Rows (text, classes) -> the words of each class around the place of its copy in the text."""
     names = ["key", "piece", "low", "high", "id", "last_id", "lefts", "rights"]
@@ -173,12 +185,13 @@ def repeated_passages(docs: DataFrame, id_column: str = "doc_id", text_column: s
     scratch = Scratch(docs.sparkSession, "suffixes")
     keyed = docs.select(F.col(id_column).cast("long").alias("id"), F.xxhash64(text_column).alias("h"), F.col(text_column).alias("text")).where("text is not null")
     keyed = keyed.withColumn("doc", F.xxhash64("id", "h"))
-    row = "key long, piece long, doc long, id long, spot long"
+    row = "key long, piece long, doc long, id long, spots array<long>"
     suffixes = scratch.write(keyed.select("id", "doc", "text").mapInArrow(_suffixes(least, gram), row), "suffixes")
     shared = suffixes.groupBy("key").agg(F.min("doc").alias("a"), F.max("doc").alias("z")).where("a <> z").select("key")
+    shared = scratch.write(shared, "shared")  # read from a table, the join below can split a hot key
     live = scratch.write(suffixes.join(shared, "key", "left_semi"), "live")
     classes = live.groupBy("key", "piece").agg(
-        F.min("doc").alias("low"), F.max("doc").alias("high"), F.min("id").alias("id"), F.max("id").alias("last_id"), F.min_by("spot", "doc").alias("spot")
+        F.min("doc").alias("low"), F.max("doc").alias("high"), F.min("id").alias("id"), F.max("id").alias("last_id"), F.min_by(F.get("spots", F.lit(0)), "doc").alias("spot")
     )
     classes = scratch.write(classes, "classes")
     several = classes.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key")
@@ -196,7 +209,8 @@ def repeated_passages(docs: DataFrame, id_column: str = "doc_id", text_column: s
     inside = classes.where("low <> high").select("key", "piece", left.alias("l"), right.alias("r"), F.col("id").alias("other"), F.col("last_id").alias("last"))
     matches = inside.where(F.col("l") + F.col("r") >= least).unionByName(by_right).unionByName(by_left)
     matches = matches.groupBy("key", "piece", "l", "r").agg(F.min("other").alias("other"), F.max("last").alias("last"))
-    hits = live.join(matches, ["key", "piece"]).withColumn("pos", F.shiftright("spot", 16).cast("int"))
+    matches = scratch.write(matches, "matches")
+    hits = live.join(matches, ["key", "piece"]).withColumn("spot", F.explode("spots")).withColumn("pos", F.shiftright("spot", 16).cast("int"))
     hits = hits.select(
         "doc",
         F.struct(
