@@ -41,6 +41,13 @@ def normalize(pairs: DataFrame, vertices: DataFrame | None = None) -> Graph:
     return Graph(vertices.select(F.col(vertices.columns[0]).cast("long").alias("id")).where("id is not null").distinct(), edges)
 
 
+def settle(g: Graph) -> Graph:
+    """``g`` written once and read back. Methods that go over the edges in rounds should be given a settled graph."""
+    from ballgraph.plans.state import materialize
+
+    return Graph(materialize(g.vertices, "vertices"), materialize(g.edges, "edges"))
+
+
 def degrees(g: Graph) -> DataFrame:
     counted = g.edges.groupBy(F.col("src").alias("id")).agg(F.count(F.lit(1)).alias("deg"))
     return g.vertices.join(counted, "id", "left").select("id", F.coalesce("deg", F.lit(0)).cast("long").alias("deg"))

@@ -13,7 +13,8 @@ from ballgraph.operators import baselines, measures, relational, schedules, trav
 from ballgraph.operators.contract import component_sizes, connected_components, contract, contract_loop, grow_exact
 from ballgraph.operators.decompose import decompose, exact_shift
 from ballgraph.plans import oracles
-from ballgraph.sources.graphs import build
+from ballgraph.plans.graph import Graph, settle
+from ballgraph.sources.graphs import build as lazy_graph
 from ballgraph.streaming import incremental
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -49,6 +50,10 @@ def register(name: str, query: Query, oracle: str | None = None) -> None:
         ORACLES[name] = oracle
 
 
+def build(name: str, spark: SparkSession, sf_dir: str) -> Graph:
+    return settle(lazy_graph(name, spark, sf_dir))
+
+
 def _components(graph: str, cfg: RunConfig) -> Query:
     return lambda spark, sf_dir: connected_components(build(graph, spark, sf_dir), cfg=cfg)
 
@@ -56,8 +61,8 @@ def _components(graph: str, cfg: RunConfig) -> Query:
 for graph in BASE:
     for variant, cfg in VARIANTS.items():
         register(f"cc_{variant}_{graph}", _components(graph, cfg), oracles.components_sql(graph))
-for method, graphs in BASELINE_GRAPHS.items():
-    for graph in graphs:
+for method, fitting in BASELINE_GRAPHS.items():
+    for graph in fitting:
         register(f"{method}_{graph}", lambda spark, sf_dir, m=method, g=graph: baselines.METHODS[m](build(g, spark, sf_dir)), oracles.components_sql(graph))
 register("hook_jump_stars_random1", lambda spark, sf_dir: baselines.hook_jump(build("random1", spark, sf_dir), "star_only"), oracles.components_sql("random1"))
 register("label_forest_random1", lambda spark, sf_dir: baselines.label_forest(baselines.spanning_forest(build("random1", spark, sf_dir))), oracles.components_sql("random1"))
