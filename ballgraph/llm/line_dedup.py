@@ -12,6 +12,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ballgraph.plans.state import Scratch
+
 WINDOW, DIVISOR, WEIGHT = 2, 3, 31
 
 
@@ -77,6 +79,7 @@ def dedup_lines(
     marks = _let(cut, lambda c: F.transform(c["chunks"], lambda x: F.when(x["n"] >= 2, F.xxhash64(_text_of(c, x)))))
     posted = keyed.select("__key", F.posexplode(marks).alias("k", "mark")).where("mark is not null")
     counted = posted.groupBy("mark").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("mark")
+    counted = Scratch(docs.sparkSession, "lines").write(counted, "marks")  # read from a table, the join can split a hot mark
     suspects = posted.join(counted, "mark", "left_semi").groupBy("__key").agg(F.collect_set("k").alias("__suspects"))
 
     tied = keyed.join(suspects, "__key", "left")
