@@ -79,7 +79,8 @@ def dedup_lines(
     marks = _let(cut, lambda c: F.transform(c["chunks"], lambda x: F.when(x["n"] >= 2, F.xxhash64(_text_of(c, x)))))
     posted = keyed.select("__key", F.posexplode(marks).alias("k", "mark")).where("mark is not null")
     counted = posted.groupBy("mark").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("mark")
-    counted = Scratch(docs.sparkSession, "lines").write(counted, "marks")  # read from a table, the join can split a hot mark
+    scratch = Scratch(docs.sparkSession, "lines")
+    counted = scratch.write(counted, "marks")  # read from a table, the join can split a hot mark
     suspects = posted.join(counted, "mark", "left_semi").groupBy("__key").agg(F.collect_set("k").alias("__suspects"))
 
     tied = keyed.join(suspects, "__key", "left")
@@ -87,6 +88,7 @@ def dedup_lines(
     spots = tied.where("__suspects is not null").select("__key", F.explode(texts).alias("x")).select("__key", "x.k", "x.chunk")
     spots = spots.withColumn("place", F.struct(F.col("__key.none"), F.col("__key.id"), "k", F.col("__key.h"))).withColumn("size", F.xxhash64("chunk"))
     first = spots.groupBy("size", "chunk").agg(F.min("place").alias("first")).select(F.col("size").alias("s"), F.col("chunk").alias("c"), "first")
+    first = scratch.write(first, "first")
     again = spots.join(first, (F.col("size") == F.col("s")) & (F.col("chunk") == F.col("c")) & (F.col("place") != F.col("first")))
     removed = again.groupBy("__key").agg(F.collect_set("k").alias("__removed"))
 
