@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ballgraph.operators.decompose import MOST_FOLDERS
 from ballgraph.plans.graph import Graph, degrees
 from ballgraph.plans.state import Scratch
 
@@ -44,6 +45,10 @@ def bfs(g: Graph, source: int, pull_threshold: float = 0.20, n: int | None = Non
         if size:
             paths.append(f"{scratch.root}/level{level}")
             visited = spark.read.schema(SEARCH).parquet(*paths)
+            if len(paths) > MOST_FOLDERS:
+                scratch.write(visited, f"merged{level}")
+                paths = [f"{scratch.root}/merged{level}"]
+                visited = spark.read.schema(SEARCH).parquet(*paths)
     return visited
 
 

@@ -34,9 +34,9 @@ BASELINE_GRAPHS = {
     "forest_locked": ["random1", "doc_lines", "rmat"],
     "forest_verified": ["random1", "doc_lines"],
     "forest_reserved": ["random1", "doc_lines"],
-    "bfs_each": ["random1"],
-    "bfs_then_propagate": ["random1", "doc_lines"],
-    "propagate": ["random1", "doc_lines"],
+    "bfs_each": ["copurchase", "rmat_dense"],
+    "bfs_then_propagate": ["rmat", "doc_lines"],
+    "propagate": ["rmat", "doc_lines"],
     "hook_jump": ["random1", "doc_lines"],
     "coin_flip": ["random1", "doc_lines"],
     "bfs_serial": ["random1", "doc_lines"],
