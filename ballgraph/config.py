@@ -22,6 +22,7 @@ class RunConfig:
     renumber: bool = False
     max_levels: int = 64
     cutover_arcs: int = 0
+    local_rows: int = 1 << 20  # counted vertices and arcs (16 bytes each) up to which the levels left run in one task; 0: never
     broadcast_rows: int = 1_000_000
     hub_salt: int = 1
     collect_metrics: bool = False  # arcs inspected by round, one more pass over the edges

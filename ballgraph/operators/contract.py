@@ -11,7 +11,8 @@ from pyspark.sql import functions as F
 from ballgraph.config import RunConfig
 from ballgraph.operators.decompose import Decomposition, decompose, exact_shift, filter_edges, inline_edges
 from ballgraph.operators.schedules import exact_rank, start_times
-from ballgraph.plans.graph import Graph
+from ballgraph.operators.tail import finish
+from ballgraph.plans.graph import Graph, settle
 from ballgraph.plans.state import Scratch
 
 Decomposer = Callable[[Graph, RunConfig, int], Decomposition]
@@ -62,12 +63,13 @@ def canonicalize(labels: DataFrame) -> DataFrame:
 
 
 def contract_loop(g: Graph, cfg: RunConfig = RunConfig(), decomposer: Decomposer = grow_balls) -> Run:
-    """Decompose, contract and go on with the contracted graph until it has no edge; then compose labels."""
+    """Decompose, contract and go on with the contracted graph until it has no edge; then compose labels.
+
+    Levels of up to ``local_rows`` counted rows run in one task with the same results.
+    """
     scratch = Scratch(g.vertices.sparkSession, "levels")
-    edges = scratch.write(g.edges, "edges0")
-    m = scratch.observed["rows"]
-    vertices = scratch.write(g.vertices, "vertices0")
-    n = scratch.observed["rows"]
+    g = g if g.counted else settle(g)
+    vertices, edges, (n, m) = g.vertices, g.edges, g.counted
     run, maps = Run(vertices.select("id", F.col("id").alias("component"))), []
     level = 0
     while m:
@@ -79,6 +81,12 @@ def contract_loop(g: Graph, cfg: RunConfig = RunConfig(), decomposer: Decomposer
 
             maps.append(serial_forest(now).select("id", F.col("component").alias("label")))
             break
+        if decomposer is grow_balls and n + m <= cfg.local_rows:
+            label_map, levels, rounds = finish(now, cfg, level, scratch)
+            maps.append(label_map)
+            run.levels += levels
+            run.rounds += rounds
+            break
         found = decomposer(now, cfg, level)
         claims = scratch.write(found.claims.select("id", "center", "claim_round"), f"claims{level}", parts=F.count_if(F.col("id") == F.col("center")))
         parts = scratch.observed["parts"]

@@ -15,6 +15,7 @@ class Graph:
 
     vertices: DataFrame
     edges: DataFrame
+    counted: tuple[int, int] | None = None  # rows of both when they are written tables
 
     @property
     def arcs(self) -> DataFrame:
@@ -43,9 +44,13 @@ def normalize(pairs: DataFrame, vertices: DataFrame | None = None) -> Graph:
 
 def settle(g: Graph) -> Graph:
     """``g`` written once and read back. Methods that go over the edges in rounds should be given a settled graph."""
-    from ballgraph.plans.state import materialize
+    from ballgraph.plans.state import Scratch
 
-    return Graph(materialize(g.vertices, "vertices"), materialize(g.edges, "edges"))
+    scratch = Scratch(g.vertices.sparkSession, "graph")
+    vertices = scratch.write(g.vertices, "vertices")
+    n = scratch.observed["rows"]
+    edges = scratch.write(g.edges, "edges")
+    return Graph(vertices, edges, (n, scratch.observed["rows"]))
 
 
 def degrees(g: Graph) -> DataFrame:

@@ -202,19 +202,26 @@ for method, fitting in BASELINE_GRAPHS.items():
 register("hook_jump_stars_random1", lambda spark, sf_dir: baselines.hook_jump(build("random1", spark, sf_dir), "star_only"), oracles.components_sql("random1"))
 register("label_forest_random1", lambda spark, sf_dir: baselines.label_forest(baselines.spanning_forest(build("random1", spark, sf_dir))), oracles.components_sql("random1"))
 OPTIONS = {
-    "cc_inline_random1": RunConfig(beta=0.4, edge_mode="inline"),
     "cc_nodedup_random1": RunConfig(beta=0.4, dedup=False),
     "cc_renumber_random1": RunConfig(beta=0.4, renumber=True),
     "cc_exponential_random1": RunConfig(beta=0.4, schedule="exponential"),
     "cc_chunk_exact_random1": RunConfig(beta=0.4, schedule="chunk_exact"),
-    "cc_arbitrary_random1": RunConfig(beta=0.4, policy="arbitrary"),
-    "cc_cutover_random1": RunConfig(beta=0.4, cutover_arcs=10_000),
     "cc_beta10_random1": RunConfig(beta=0.1),
     "cc_beta20_random1": RunConfig(beta=0.2),
     "cc_beta30_random1": RunConfig(beta=0.3),
 }
 for name, cfg in OPTIONS.items():
     register(name, _components("random1", cfg), oracles.components_sql("random1"))
+#: Rounds as jobs whatever the size: the path of a large graph.
+SPREAD = {f"cc_spread_{variant}": replace(cfg, local_rows=0) for variant, cfg in VARIANTS.items()} | {
+    "cc_spread_inline": RunConfig(beta=0.4, edge_mode="inline", local_rows=0),
+    "cc_spread_arbitrary": RunConfig(beta=0.4, policy="arbitrary", local_rows=0),
+    "cc_spread_cutover": RunConfig(beta=0.4, cutover_arcs=10_000, local_rows=0),
+    "cc_spread_hub_salt": RunConfig(beta=0.4, broadcast_rows=0, hub_salt=4, local_rows=0),
+}
+for name, cfg in SPREAD.items():
+    register(f"{name}_copurchase", _components("copurchase", cfg), oracles.components_sql("copurchase"))
+register("cc_spread_hybrid_doc_lines", _components("doc_lines", SPREAD["cc_spread_hybrid"]), oracles.components_sql("doc_lines"))
 register("cc_exact_shift_random1", lambda spark, sf_dir: contract_loop(build("random1", spark, sf_dir), RunConfig(beta=0.4), grow_exact).components, oracles.components_sql("random1"))
 for graph in MORE:
     register(f"cc_hybrid_{graph}", _components(graph, replace(VARIANTS["hybrid"], allow_large_beta=True)), oracles.components_sql(graph))

@@ -18,6 +18,7 @@ from ballgraph.plans.graph import Graph, adjacency, index_vertices, normalize, s
 from ballgraph.sources import graphs, tables
 
 FAST = RunConfig(beta=0.4)
+SPREAD = RunConfig(beta=0.4, local_rows=0)
 
 
 def graph(spark, edges, n=None, ids=None):
@@ -113,12 +114,13 @@ def test_all_methods_agree_on_a_random_graph(spark):
     assert forest.count() == 24 - len(set(want.values()))
     for cfg in (
         RunConfig(beta=0.4, schedule="chunk_exact", renumber=True),
+        RunConfig(beta=0.4, schedule="chunk_exact", renumber=True, local_rows=0),
         RunConfig(beta=0.4, dedup=False, drop_singletons=False, policy="arbitrary", schedule="literal"),
-        RunConfig(beta=0.4, broadcast_rows=0, hub_salt=3, tie="min", edge_mode="inline"),
+        RunConfig(beta=0.4, broadcast_rows=0, hub_salt=3, tie="min", edge_mode="inline", local_rows=0),
     ):
         assert labels(connected_components(g, cfg=cfg)) == want, cfg
     assert labels(contract_loop(g, FAST, grow_exact).components) == want
-    assert measures.same_partition(connected_components(g, cfg=FAST), baselines.propagate(g))
+    assert measures.same_partition(connected_components(g, cfg=SPREAD), baselines.propagate(g))
 
 
 def test_one_search_for_each_component(spark):
@@ -184,6 +186,35 @@ def test_cut_share_stays_under_its_bound_on_average(spark, small):
         assert sum(shares) / len(shares) <= bound
 
 
+@pytest.mark.parametrize(
+    "options",
+    [
+        {"tie": "min", "collect_metrics": True},
+        {"direction": "hybrid", "collect_metrics": True, "schedule": "exponential"},
+        {"dedup": False, "drop_singletons": False, "schedule": "literal"},
+        {"renumber": True, "schedule": "chunk_exact"},
+    ],
+)
+def test_levels_in_one_task_are_those_of_the_rounds(spark, options):
+    rng = random.Random(5)
+    edges = [(k, k + 1) for k in range(40)] + [(50 + rng.randrange(12), 50 + rng.randrange(12)) for _ in range(30)]
+    g = graph(spark, edges, 70)
+    spread, local = (contract_loop(g, RunConfig(beta=0.4, local_rows=rows, **options)) for rows in (0, 1 << 20))
+    assert local.levels == spread.levels and len(local.levels) > 1
+    assert local.rounds == spread.rounds
+    assert labels(local.components) == labels(spread.components)
+
+
+def test_the_tail_takes_over_between_levels(spark, small):
+    g = graphs.build("session_chain", spark, small)
+    whole = contract_loop(g, FAST)
+    late = contract_loop(g, RunConfig(beta=0.4, local_rows=whole.levels[0]["m_dir"]))
+    assert late.levels == whole.levels and late.rounds == whole.rounds
+    assert labels(late.components) == labels(whole.components)
+    with pytest.raises(RuntimeError):
+        contract_loop(g, RunConfig(beta=0.4, max_levels=1))
+
+
 def test_levels_shrink_and_record(spark, small):
     run = contract_loop(graphs.build("session_chain", spark, small), RunConfig(beta=0.4))
     assert len(run.levels) > 1
