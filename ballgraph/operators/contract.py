@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable
 from dataclasses import dataclass, field, replace
 
@@ -25,6 +26,10 @@ class Run:
     components: DataFrame
     levels: list[dict] = field(default_factory=list)
     rounds: list[dict] = field(default_factory=list)
+    seconds: dict[str, float] = field(default_factory=dict)  # wall time by phase: init, push, pull, contract, tail
+
+    def spend(self, phase: str, seconds: float) -> None:
+        self.seconds[phase] = self.seconds.get(phase, 0.0) + seconds
 
 
 def grow_balls(g: Graph, cfg: RunConfig, level: int) -> Decomposition:
@@ -82,12 +87,17 @@ def contract_loop(g: Graph, cfg: RunConfig = RunConfig(), decomposer: Decomposer
             maps.append(serial_forest(now).select("id", F.col("component").alias("label")))
             break
         if decomposer is grow_balls and n + m <= cfg.local_rows:
+            began = time.perf_counter()
             label_map, levels, rounds = finish(now, cfg, level, scratch)
+            run.spend("tail", time.perf_counter() - began)
             maps.append(label_map)
             run.levels += levels
             run.rounds += rounds
             break
         found = decomposer(now, cfg, level)
+        for phase, seconds in found.seconds.items():
+            run.spend(phase, seconds)
+        began = time.perf_counter()
         claims = scratch.write(found.claims.select("id", "center", "claim_round"), f"claims{level}", parts=F.count_if(F.col("id") == F.col("center")))
         parts = scratch.observed["parts"]
         inter = contract(now, claims, dedup=False, edge_mode=cfg.edge_mode)
@@ -113,6 +123,7 @@ def contract_loop(g: Graph, cfg: RunConfig = RunConfig(), decomposer: Decomposer
         run.rounds += found.rounds
         vertices, n, edges, m = next_vertices, scratch.observed["rows"], kept, counts["rows"]
         level += 1
+        run.spend("contract", time.perf_counter() - began)
     if maps:
         labels = maps[-1]
         for lower in reversed(maps[:-1]):

@@ -8,6 +8,7 @@ folder for each round, so the frontier of a round is one folder, and edges are n
 
 from __future__ import annotations
 
+import time
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
@@ -30,6 +31,7 @@ class Decomposition:
 
     claims: DataFrame
     rounds: list[dict] = field(default_factory=list)
+    seconds: dict[str, float] = field(default_factory=dict)  # wall time of init, push and pull rounds
 
 
 def decompose(g: Graph, starts: DataFrame, cfg: RunConfig = RunConfig(), n: int | None = None, level: int = 0) -> Decomposition:
@@ -43,6 +45,7 @@ def decompose(g: Graph, starts: DataFrame, cfg: RunConfig = RunConfig(), n: int
     """
     spark = g.vertices.sparkSession
     scratch = Scratch(spark, "claims")
+    seconds, began = {"init": 0.0, "push": 0.0, "pull": 0.0}, time.perf_counter()
     starts = scratch.write(starts.select("id", "start_round", "frac"), "starts")
     total = scratch.observed["rows"]
     n = total if n is None else n
@@ -52,7 +55,9 @@ def decompose(g: Graph, starts: DataFrame, cfg: RunConfig = RunConfig(), n: int
     done, rounds, paths = 0, [], []
     t = starts.agg(F.min("start_round")).first()[0]
     frontier, size = visited, 0
+    seconds["init"] = time.perf_counter() - began
     while True:
+        began = time.perf_counter()
         mode = "pull" if cfg.direction == "hybrid" and size > cfg.pull_threshold * n else "push"
         own = starts.where(F.col("start_round") == t).select("id", F.col("id").alias("center"), "frac", F.lit(LAST).alias("key"))
         grown = _pull(g, frontier, visited, size, cfg) if mode == "pull" else _push(g, frontier, size, cfg)
@@ -73,8 +78,9 @@ def decompose(g: Graph, starts: DataFrame, cfg: RunConfig = RunConfig(), n: int
         else:
             size = 0
         rounds.append({"level": level, "round": t, "frontier": size, "inspected": 0, "contested": counts["contested"], "arrivals": counts["arrivals"], "share": size / n, "mode": mode})
+        seconds[mode] += time.perf_counter() - began
         if done >= total:
-            return Decomposition(visited, _inspected(g, visited, rounds) if cfg.collect_metrics else rounds)
+            return Decomposition(visited, _inspected(g, visited, rounds) if cfg.collect_metrics else rounds, seconds)
         if size:
             t += 1
         else:  # nothing moves until the next unvisited vertex is due
