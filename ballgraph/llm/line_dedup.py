@@ -5,6 +5,9 @@ hashes ends a chunk where it is 0 modulo ``divisor``. Boundaries depend on nearb
 passage that is shifted by inserted lines is cut alike from its first inner boundary on. Chunks of
 two lines or more that occur again anywhere, compared byte by byte after their hashes agree, are
 removed but for the first occurrence (smallest document id, then place in the document).
+
+With ``shortest`` 2 no chunk of a text of several lines has one line only: an end goes if the line
+before could end a chunk too, or if it would cut off the first or the last line. ``shortest`` 1 is the cut of ``ORACLE``.
 """
 
 from __future__ import annotations
@@ -27,7 +30,7 @@ def _let(value: Column, use) -> Column:
     return F.get(F.transform(F.array(value), use), 0)
 
 
-def _cut(text: Column, window: int, divisor: int) -> Column:
+def _cut(text: Column, window: int, divisor: int, shortest: int) -> Column:
     """A struct of ``lines`` and ``chunks``, an array of structs (first line from 1, number of lines)."""
 
     def ends(hashes: Column) -> Column:
@@ -35,9 +38,17 @@ def _cut(text: Column, window: int, divisor: int) -> Column:
             total = h
             for back in range(1, window):
                 total = total + F.when(i >= back, F.get(hashes, i - back)).otherwise(F.lit(0)) * F.lit(WEIGHT**back)
-            return F.when((total % divisor == 0) | (i == F.size(hashes) - 1), i + 1)
+            return (total % divisor == 0) & (i >= shortest - 1)
+
+        def kept(could: Column) -> Column:
+            def end(c: Column, i: Column) -> Column:
+                for back in range(1, shortest):
+                    c = c & ~F.coalesce(F.when(i >= back, F.get(could, i - back)), F.lit(False))
+                return F.when((c & (i < F.size(could) - shortest)) | (i == F.size(could) - 1), i + 1)
+
+            return F.filter(F.transform(could, end), lambda e: e.isNotNull())
 
-        return F.filter(F.transform(hashes, rolled), lambda e: e.isNotNull())
+        return _let(F.transform(hashes, rolled), kept)
 
     def chunks(found: Column) -> Column:
         def chunk(end: Column, k: Column) -> Column:
@@ -62,6 +73,7 @@ def dedup_lines(
     text_column: str = "text",
     window: int = WINDOW,
     divisor: int = DIVISOR,
+    shortest: int = 1,
 ) -> DataFrame:
     """``docs`` with repeated chunks taken out of the text, and ``n_lines``, ``n_removed``.
 
@@ -75,7 +87,7 @@ def dedup_lines(
     key = F.struct(F.col(id_column).isNull().alias("none"), F.coalesce(F.col(id_column).cast("long"), F.lit(0)).alias("id"), F.xxhash64(text_column).alias("h"))
     keyed = source.withColumn("__key", key)
 
-    cut = _cut(F.col(text_column), window, divisor)
+    cut = _cut(F.col(text_column), window, divisor, shortest)
     marks = _let(cut, lambda c: F.transform(c["chunks"], lambda x: F.when(x["n"] >= 2, F.xxhash64(_text_of(c, x)))))
     posted = keyed.select("__key", F.posexplode(marks).alias("k", "mark")).where("mark is not null")
     counted = posted.groupBy("mark").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("mark")
