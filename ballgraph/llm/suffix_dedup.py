@@ -10,10 +10,10 @@ two documents share therefore has a kept suffix in both, at the same place of th
    so the pieces around successive suffixes of a longer passage join up to the whole of it.
 2. Equal pieces (both hashes, 128 bits) of different documents match as a whole; they are counted,
    not repeated.
-3. Where one beginning has several different pieces, one copy of each fetches its words. Pieces are
-   sorted like suffixes, and each is compared word by word with its nearest neighbours of other
-   documents: once ordered by the words to the right, once by those to the left. What two neighbours
-   have in common is extended in both directions; ``least`` words in all make a match.
+3. Where one beginning has several different pieces, one copy of each gives a hash for every stretch
+   of ``least`` words around the kept suffix: ``l`` words to the left, ``least - l`` to the right. Pieces
+   with equal stretches (both hashes, 128 bits) match there, so no pair hides behind a nearer one. All
+   stretches of a piece hold its first ``gram`` words, so those that match one document are one span.
 """
 
 from __future__ import annotations
@@ -82,68 +82,36 @@ def _lists(values: np.ndarray, counts: np.ndarray) -> pa.ListArray:
     return pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(counts)]), pa.int32()), pa.array(values))
 
 
-def _pieces():
-    """Rows (text, classes) -> the words of each class around the place of its copy in the text."""
-    names = ["key", "piece", "low", "high", "id", "last_id", "lefts", "rights"]
-
-    def batch(rows):
-        kinds = [pa.int64()] * 6 + [pa.binary()] * 2
-        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], names)
+def _stretches(least: int, gram: int):
+    """Rows (text, classes) -> for each class ``low`` and the hashes of its stretches, the one with ``first`` words left in front."""
 
     def run(batches):
+        hashes = WordHashes()
         for b in batches:
             out: list[tuple] = []
             for text, classes in zip(b.column(0), b.column(1).to_pylist()):
-                words = words_of(text.as_py())
+                stretch = Stretches(hashes(words_of(text.as_py())))
                 for c in classes:
                     p, left, right = c["spot"] >> 16, c["spot"] >> 8 & 255, c["spot"] & 255
-                    out.append((*(c[x] for x in names[:6]), b" ".join(words[p - left : p][::-1]), b" ".join(words[p : p + right])))
+                    ls = np.arange(max(0, least - right), min(left, least - gram) + 1)
+                    if len(ls):
+                        found = stretch(p - ls, p - ls + least).view(np.int64)
+                        out.append((*(c[x] for x in _CLASS), int(ls[0]), found))
                     if len(out) >= 10_000:
-                        yield batch(out)
+                        yield _batch(out)
                         out = []
             if out:
-                yield batch(out)
+                yield _batch(out)
 
     return run
 
 
-def _common(a: list[bytes], b: list[bytes]) -> int:
-    n = 0
-    for x, y in zip(a, b):
-        if x != y:
-            break
-        n += 1
-    return n
-
-
-def _neighbours(least: int):
-    """Sorted classes of equal pieces -> matches (key, piece, l, r, other) between neighbours."""
+_CLASS = ["key", "piece", "low", "high", "id", "last_id"]
 
-    def run(batches):
-        key, near, far = None, None, None
-        for b in batches:
-            out: list[tuple] = []
-            for row in zip(*[b.column(c).to_pylist() for c in ("key", "piece", "lefts", "rights", "low", "high", "id", "last_id")]):
-                k, piece, lefts, rights, low, high, ident, last = row
-                now = (piece, lefts.split(), rights.split(), low, high, ident, last)
-                if k != key:
-                    key, near, far = k, None, None
-                other = near
-                if other and low == high == other[3] == other[4]:
-                    other = far
-                if other:
-                    left, right = _common(now[1], other[1]), _common(now[2], other[2])
-                    if left + right >= least:
-                        out.append((k, piece, left, right, other[5], other[6]))
-                        out.append((k, other[0], left, right, ident, last))
-                if near and not low == high == near[3] == near[4]:
-                    far = near
-                near = now
-            if out:
-                kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64())
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), kinds)], ["key", "piece", "l", "r", "other", "last"])
 
-    return run
+def _batch(rows: list[tuple]) -> pa.RecordBatch:
+    kinds = [pa.int64()] * 6 + [pa.int32(), pa.list_(pa.int64())]
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], [*_CLASS, "first", "stretches"])
 
 
 def _merged(batches):
@@ -195,19 +163,20 @@ def repeated_passages(docs: DataFrame, id_column: str = "doc_id", text_column: s
     )
     classes = scratch.write(classes, "classes")
     several = classes.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key")
-    apart = classes.join(several, "key", "left_semi")
-    wanted = apart.groupBy("low").agg(F.collect_list(F.struct("key", "piece", "low", "high", "id", "last_id", "spot")).alias("classes"))
+    wanted = classes.join(several, "key", "left_semi").groupBy("low").agg(F.collect_list(F.struct("key", "piece", "low", "high", "id", "last_id", "spot")).alias("classes"))
     texts = keyed.select("doc", "text").join(wanted, F.col("doc") == F.col("low")).select("text", "classes")
-    pieces = texts.mapInArrow(_pieces(), "key long, piece long, low long, high long, id long, last_id long, lefts binary, rights binary")
-    pieces = scratch.write(pieces, "pieces")
+    cut = texts.mapInArrow(_stretches(least, gram), "key long, piece long, low long, high long, id long, last_id long, first int, stretches array<long>")
+    cut = scratch.write(cut, "stretches")
+    each = cut.select(*_CLASS, "first", F.posexplode("stretches").alias("k", "stretch")).withColumn("l", F.col("first") + F.col("k"))
+    met = each.groupBy("key", "l", "stretch").agg(F.min("low").alias("a"), F.max("high").alias("z"), F.min("id").alias("other"), F.max("last_id").alias("last"))
+    met = scratch.write(met.where("a <> z").select("key", "l", "stretch", "other", "last"), "met")  # a hot stretch can be split
+    apart = each.select("key", "piece", "l", "stretch").join(met, ["key", "l", "stretch"])
+    apart = apart.groupBy("key", "piece", "other").agg(F.max("l").alias("l"), F.max(least - F.col("l")).alias("r"), F.max("last").alias("last"))
+    apart = apart.select("key", "piece", "l", "r", "other", "last")
 
-    columns = "key long, piece long, l int, r int, other long, last long"
-    dealt = pieces.repartition("key")
-    by_right = dealt.sortWithinPartitions("key", "rights", "lefts").mapInArrow(_neighbours(least), columns)
-    by_left = dealt.sortWithinPartitions("key", "lefts", "rights").mapInArrow(_neighbours(least), columns)
     left, right = F.shiftright("spot", 8).bitwiseAND(F.lit(255)).cast("int"), F.col("spot").bitwiseAND(F.lit(255)).cast("int")
     inside = classes.where("low <> high").select("key", "piece", left.alias("l"), right.alias("r"), F.col("id").alias("other"), F.col("last_id").alias("last"))
-    matches = inside.where(F.col("l") + F.col("r") >= least).unionByName(by_right).unionByName(by_left)
+    matches = inside.where(F.col("l") + F.col("r") >= least).unionByName(apart)
     matches = matches.groupBy("key", "piece", "l", "r").agg(F.min("other").alias("other"), F.max("last").alias("last"))
     matches = scratch.write(matches, "matches")
     hits = live.join(matches, ["key", "piece"]).withColumn("spot", F.explode("spots")).withColumn("pos", F.shiftright("spot", 16).cast("int"))

@@ -179,6 +179,26 @@ def test_suffix_dedup_matches_brute_force(spark):
         assert not held or " ".join(s) in everywhere
 
 
+def test_suffix_dedup_finds_all_of_many_edited_copies(spark):
+    rng = random.Random(14)
+    wide = [f"w{k}" for k in range(3000)]
+    say = lambda n: [rng.choice(wide) for _ in range(n)]
+    passage, rows = say(200), []
+    for k in range(150):
+        copy = [rng.choice(wide) if rng.random() < 0.03 else w for w in passage]
+        rows.append((k, " ".join(say(rng.randint(0, 20)) + copy + say(rng.randint(0, 20)))))
+    got = {r["doc_id"]: r for r in suffix_dedup.repeated_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    places = lambda spans: {p for s in spans for p in range(s["start"], s["end"])}
+    assert {k: places(r["spans"]) for k, r in got.items()} == dict(passages(rows))
+    first, later = {}, defaultdict(set)
+    for k, t in rows:
+        words = t.split()
+        for p in range(len(words) - 49):
+            if first.setdefault(tuple(words[p : p + 50]), k) != k:
+                later[k] |= set(range(p, p + 50))
+    assert {k: places(r["copies"]) for k, r in got.items() if r["copies"]} == dict(later)
+
+
 def test_language_field_labels_switched_text(spark):
     rng = random.Random(5)
     ends = {"aa": ("ung", "keit"), "bb": ("ción", "mente")}
