@@ -21,7 +21,7 @@ from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ballgraph.operators.hooking import hook_and_shrink
@@ -30,11 +30,10 @@ from ballgraph.plans.state import Scratch
 PIVOTS, NEAREST, SHARED, COSINE, BLOCK, SAMPLE, APART = 512, 8, 3, 0.9, 512, 4096, 0.6
 
 
-def unit_rows(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """Places of usable vectors and their unit rows; a usable one is finite, not null and not zero."""
+def unit_rows(column: pa.Array, width: int) -> tuple[np.ndarray, np.ndarray]:
+    """Places of usable vectors and their unit rows; a usable one has ``width`` components, is finite, not null and not zero."""
     rows = column.to_pylist()
     sizes = [len(r) if r is not None and None not in r else 0 for r in rows]
-    width = max(sizes, default=0)
     good = [k for k, n in enumerate(sizes) if n and n == width]
     x = np.array([rows[k] for k in good], np.float64).reshape(len(good), width)
     with np.errstate(all="ignore"):
@@ -44,19 +43,29 @@ def unit_rows(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         return np.array(good, np.int64)[fine], x / np.sqrt((x * x).sum(axis=1, keepdims=True))
 
 
+def usable(v: Column) -> Column:
+    """Whether a vector has a direction: components that are all finite, one of them not zero."""
+    finite = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf")))
+    return F.coalesce(finite & F.exists(v, lambda x: x != 0), F.lit(False))
+
+
+def common_width(vectors: DataFrame) -> int:
+    """The number of components that most usable vectors have, the smaller one of equally common ones; 0 without any."""
+    widths = vectors.where(usable(F.col("v"))).groupBy(F.size("v").alias("width")).agg(F.count(F.lit(1)).alias("n"))
+    most = widths.orderBy(F.desc("n"), "width").first()
+    return most["width"] if most else 0
+
+
 def choose_pivots(vectors: DataFrame, pivots: int = PIVOTS, sample: int = SAMPLE) -> np.ndarray:
-    """At most ``pivots`` directions from the ``sample`` distinct vectors with the smallest hashes.
+    """At most ``pivots`` directions from the ``sample`` distinct vectors (of one width) with the smallest hashes.
 
     No two of them are closer than cosine ``APART``: among pivots that copy each other the order of
     the nearest would be chance.
     """
     rows = vectors.where("v is not null").distinct().orderBy(F.xxhash64("v"), "v").limit(sample).collect()
-    by_width: dict[int, list] = {}
-    for r in rows:
-        by_width.setdefault(len(r["v"]), []).append(r["v"])
-    if not by_width:
+    if not rows:
         return np.zeros((0, 0))
-    x = unit_rows(pa.array(max(by_width.values(), key=len)))[1]
+    x = unit_rows(pa.array([r["v"] for r in rows]), len(rows[0]["v"]))[1]
     free, out = np.ones(len(x), bool), []
     while free.any() and len(out) < pivots:
         out.append(int(free.argmax()))
@@ -71,8 +80,8 @@ def _describe(shared_pivots, nearest: int, shared: int):
         k = min(nearest, len(pivots))
         sets = np.array(list(combinations(range(k), min(shared, k))), np.int64).reshape(-1, min(shared, k))
         for b in batches:
-            good, x = unit_rows(b.column(1))
-            if not len(good) or x.shape[1] != pivots.shape[1]:
+            good, x = unit_rows(b.column(1), pivots.shape[1])
+            if not len(good):
                 continue
             sims = x @ pivots.T
             top = np.sort(np.argsort(-sims, axis=1, kind="stable")[:, :k], axis=1)
@@ -182,7 +191,7 @@ def near_vectors(
     """``(vec_id, n_links, component_id, kept)`` for each vector.
 
     Vectors that are null, zero, or hold null or not finite components link with nothing, nor do
-    vectors of another width than most. Ids name vectors: of rows that repeat an id the first usable
+    vectors of another width than most usable ones. Ids name vectors: of rows that repeat an id the first usable
     vector (in the order of its components) counts, and each row gets the result of its id. Rows with
     a null id link with nothing and get null ``component_id`` and ``kept`` true. An empty table gives
     an empty result; other columns are ignored.
@@ -190,7 +199,8 @@ def near_vectors(
     spark = vectors.sparkSession
     scratch = Scratch(spark, "pivots")
     rows = vectors.select(F.col(id_column).cast("long").alias("id"), F.col(vector_column).cast("array<double>").alias("v"))
-    named = rows.where("id is not null and v is not null").groupBy("id").agg(F.min("v").alias("v"))
+    fits = usable(F.col("v")) & (F.size("v") == common_width(rows))
+    named = rows.where(F.col("id").isNotNull() & fits).groupBy("id").agg(F.min("v").alias("v"))
     chosen = choose_pivots(named.select("v"), pivots)
     count = len(chosen)
     all_ids = rows.select("id")

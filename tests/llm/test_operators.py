@@ -378,6 +378,16 @@ def test_embedding_links_against_brute_force(spark):
     assert embedding_dedup.near_vectors(df.where("false")).count() == 0
 
 
+def test_embedding_links_beside_vectors_of_other_widths(spark):
+    rng = np.random.default_rng(15)
+    base = rng.normal(size=(20, 16))
+    rows = [(k, base[k % 20].tolist()) for k in range(40)]
+    odd = [(100, [1.0] * 17), (101, [1.0] * 15), (3, [-99.0] * 17), (4, [None] + [1.0] * 15), (5, [float("-inf")] * 16)]
+    df = spark.createDataFrame(rows + odd, "vec_id long, embedding array<double>").coalesce(1)
+    got = {(r["vec_id"], r["n_links"], r["component_id"], r["kept"]) for r in embedding_dedup.near_vectors(df).collect()}
+    assert got == {(k, 1, k % 20, k < 20) for k in range(40)} | {(k, 0, k, True) for k in (100, 101)}
+
+
 def test_quality_votes_held_out(spark):
     sf = "/root/testdata/sf0.01"
     d, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
