@@ -303,3 +303,13 @@ def test_frontier_moves_and_edges_stay(spark, small):
     plan = _push(fixed, frontier, 1, FAST)._jdf.queryExecution().executedPlan().toString()
     fixed.edges.unpersist()
     assert "BroadcastHashJoin" in plan and "SortMergeJoin" not in plan
+
+
+def test_long_conversations_stay_apart_and_whole(spark, tmp_path):
+    rows = [(0, t) for t in range(2500)] + [(1, t) for t in range(3)] + [(2, t) for t in (0, 1, 5, 6)] + [(2, -1), (2, 1)]
+    spark.createDataFrame(rows, "conv_id long, turn long").write.parquet(str(tmp_path / "conversations.parquet"))
+    g = graphs.conversation_chain(spark, str(tmp_path))
+    sizes = connected_components(g, cfg=FAST).groupBy("component").count().collect()
+    assert sorted(r["count"] for r in sizes) == [2, 3, 3, 2500] and g.vertices.count() == 2508
+    short = {r["id"] for r in g.vertices.where("id >= 0").collect()}
+    assert {0, 999, 1000, 1002, 2000, 2006} <= short and len(short) == 1007
