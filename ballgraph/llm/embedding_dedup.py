@@ -1,33 +1,41 @@
 """Near-duplicate vectors through a pivot-permutation index.
 
-A vector is described by its ``nearest`` pivots in the order of similarity. Inverted lists hold the
-vectors that have a set of ``shared`` pivots among theirs, so two vectors meet in a list exactly if
-their shared-pivot count is large enough. A pair that meets is verified by its cosine in double
-precision. It is counted in one list only, that of the smallest pivots both have: in a list of the
-pivots p1 < p2 < p3 this is so if the pair shares no more than those up to p3, a count that one
-matrix product gives for a whole block.
-
-Lists are cut into blocks of at most ``block`` vectors, and each pair of blocks is a unit of work of
-bounded size for any task. From a unit come link counts and a spanning forest of its links, so the
-output is linear in the vectors and no link between groups is lost.
-
-The pivots come from a bounded sample of the vectors (``SAMPLE``, by hash), no two close. With 512 pivots, 8 nearest and
-3 shared, simulated pairs at cosine 0.9 meet with probability 0.95, at 0.95 with 0.99.
+A vector is described by its ``nearest`` pivots in the order of similarity, a prefix of the permutation
+of all pivots. It is posted under pairs of them, those of the foremost ranks (smallest product of ranks)
+first: an inverted list holds the vectors that have both pivots of its key, so two vectors meet exactly if
+they share a posted pair, a shared-pivot count of two. A pair that meets is verified by its cosine in
+double precision, and counted in one list only, that of the smallest key both are posted under.
+
+How many ranks and pairs are posted is fitted: on pairs of a bounded sample (``SAMPLE`` or four times the
+pivots, by hash) that are at the threshold (made by turning sample vectors by just that angle) or above it,
+the share that meets must reach ``RECALL``. The number of pivots grows with the square root of the vectors,
+so the share of all pairs that meet falls as the table grows, up to ``MOST_PIVOTS`` (a broadcast of 4 MB at
+64 components); every vector is posted.
+
+Equal vectors are one row of the index with a count. Lists are cut into blocks of at most ``block`` vectors,
+and each pair of blocks is a unit of work of bounded size for any task. From a unit come link counts and a
+spanning forest of its links, so the output is linear in the vectors and no link between groups is lost.
 """
 
 from __future__ import annotations
 
-from itertools import combinations
+import math
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import FloatType
 
 from ballgraph.operators.hooking import hook_and_shrink
 from ballgraph.plans.state import Scratch
 
-PIVOTS, NEAREST, SHARED, COSINE, BLOCK, SAMPLE, APART = 512, 8, 3, 0.9, 512, 4096, 0.6
+COSINE, RECALL, BLOCK, SAMPLE = 0.9, 0.96, 512, 4096
+LEAST_PIVOTS, MOST_PIVOTS = 512, 8192
+#: Components that the sample holds in all (16 MB), however wide the vectors are.
+MOST_SAMPLED = 1 << 21
+#: Ranks that are tried in the fit, and how close pivots may be: the next value is tried when too few are found.
+RANKS, APART = (8, 12, 16), (0.6, 0.8, 0.9, 0.97, 0.995)
 
 
 def unit_rows(column: pa.Array, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -35,12 +43,17 @@ def unit_rows(column: pa.Array, width: int) -> tuple[np.ndarray, np.ndarray]:
     rows = column.to_pylist()
     sizes = [len(r) if r is not None and None not in r else 0 for r in rows]
     good = [k for k, n in enumerate(sizes) if n and n == width]
-    x = np.array([rows[k] for k in good], np.float64).reshape(len(good), width)
+    fine, x = _units(np.array([rows[k] for k in good], np.float64).reshape(len(good), width))
+    return np.array(good, np.int64)[fine], x
+
+
+def _units(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Which rows have a direction, and those rows at length one."""
     with np.errstate(all="ignore"):
         size = np.abs(x).max(axis=1, initial=0)
         fine = np.isfinite(x).all(axis=1) & (size > 0)
         x = x[fine] / size[fine, None]
-        return np.array(good, np.int64)[fine], x / np.sqrt((x * x).sum(axis=1, keepdims=True))
+        return fine, x / np.sqrt((x * x).sum(axis=1, keepdims=True))
 
 
 def usable(v: Column) -> Column:
@@ -56,48 +69,118 @@ def common_width(vectors: DataFrame) -> int:
     return most["width"] if most else 0
 
 
-def choose_pivots(vectors: DataFrame, pivots: int = PIVOTS, sample: int = SAMPLE) -> np.ndarray:
-    """At most ``pivots`` directions from the ``sample`` distinct vectors (of one width) with the smallest hashes.
+def pivot_count(n: int) -> int:
+    """A power of two near four times the square root of the number of vectors."""
+    return min(MOST_PIVOTS, max(LEAST_PIVOTS, 1 << math.ceil(math.log2(4 * math.sqrt(max(n, 1))))))
+
+
+def sampled(vectors: DataFrame, rows: int) -> np.ndarray:
+    """Unit rows of the ``rows`` distinct vectors ``v`` (of one width) with the smallest hashes."""
+    taken = vectors.select("v").distinct().orderBy(F.xxhash64("v"), "v").limit(rows).collect()
+    return _units(np.array([r["v"] for r in taken], np.float64))[1] if taken else np.zeros((0, 0))
+
 
-    No two of them are closer than cosine ``APART``: among pivots that copy each other the order of
-    the nearest would be chance.
+def choose_pivots(x: np.ndarray, pivots: int) -> np.ndarray:
+    """Places of at most ``pivots`` rows of ``x``, none closer than the first value of ``APART`` that finds enough.
+
+    Among pivots that copy each other the order of the nearest would be chance.
     """
-    rows = vectors.where("v is not null").distinct().orderBy(F.xxhash64("v"), "v").limit(sample).collect()
-    if not rows:
-        return np.zeros((0, 0))
-    x = unit_rows(pa.array([r["v"] for r in rows]), len(rows[0]["v"]))[1]
-    free, out = np.ones(len(x), bool), []
-    while free.any() and len(out) < pivots:
-        out.append(int(free.argmax()))
-        free &= x @ x[out[-1]] < APART
-    return x[out]
-
-
-def _describe(shared_pivots, nearest: int, shared: int):
-    """(id, v) -> (key, id): the sets of ``shared`` pivots among the ``nearest`` ones."""
+    out: list[int] = []
+    for apart in APART:
+        free = (x @ x[out].T < apart).all(axis=1) if out else np.ones(len(x), bool)
+        while free.any() and len(out) < pivots:
+            out.append(int(free.argmax()))
+            free &= x @ x[out[-1]] < apart
+        if len(out) == pivots:
+            break
+    return np.array(out, np.int64)
+
+
+def rank_pairs(nearest: int) -> np.ndarray:
+    """All pairs of ranks, the foremost first."""
+    pairs = [(i, j) for j in range(nearest) for i in range(j)]
+    return np.array(sorted(pairs, key=lambda r: ((r[0] + 1) * (r[1] + 1), r)), np.int64).reshape(-1, 2)
+
+
+def permutation(x: np.ndarray, pivots: np.ndarray, nearest: int) -> np.ndarray:
+    """The ``nearest`` pivots of each row, the most similar first; equally similar ones by number."""
+    return np.argsort(-(x @ pivots.T), axis=1, kind="stable")[:, :nearest]
+
+
+def posted_keys(order: np.ndarray, pairs: np.ndarray, pivots: int) -> np.ndarray:
+    """The keys (smaller pivot * pivots + larger pivot) that each row is posted under; one list for all without pairs."""
+    if not len(pairs):
+        return np.zeros((len(order), 1), np.int64)
+    a, b = order[:, pairs[:, 0]], order[:, pairs[:, 1]]
+    return np.minimum(a, b) * pivots + np.maximum(a, b)
+
+
+def fit(x: np.ndarray, chosen: np.ndarray, cosine: float, recall: float, seed: int = 4) -> tuple[int, np.ndarray]:
+    """Ranks and rank pairs that let ``recall`` of the sample's trial pairs meet; no pairs where none do.
+
+    Half of the trial pairs are vectors that are no pivots and copies of them turned to ``cosine``; the
+    others are pairs of the sample above it.
+    """
+    rng, pivots = np.random.default_rng(seed), x[chosen]
+    rest = np.setdiff1d(np.arange(len(x)), chosen)
+    base = x[rest[:2000]] if len(rest) >= 200 else x[:2000]
+    turned = rng.normal(size=base.shape)
+    turned -= (turned * base).sum(axis=1, keepdims=True) * base
+    turned /= np.maximum(np.linalg.norm(turned, axis=1, keepdims=True), 1e-300)
+    trials = [(base, cosine * base + math.sqrt(1 - cosine * cosine) * turned)] if x.shape[1] > 1 else []
+    a, b = np.nonzero(np.triu(x[:SAMPLE] @ x[:SAMPLE].T >= cosine, 1))
+    if len(a):
+        take = np.linspace(0, len(a) - 1, min(len(a), 2000)).astype(np.int64)
+        trials.append((x[a[take]], x[b[take]]))
+    for nearest in RANKS:
+        if nearest > len(pivots):
+            break
+        pairs, enough = rank_pairs(nearest), 0
+        for left, right in trials:
+            one, two = (posted_keys(permutation(v, pivots, nearest), pairs, len(pivots)) for v in (left, right))
+            need = np.full(len(one), len(pairs) + 1)
+            for at in range(0, len(one), 256):
+                row, p, q = np.nonzero(one[at : at + 256, :, None] == two[at : at + 256, None, :])
+                np.minimum.at(need, at + row, np.maximum(p, q) + 1)
+            enough = max(enough, int(np.sort(need)[math.ceil(recall * len(need)) - 1]))
+        if enough <= len(pairs):
+            return nearest, pairs[: max(enough, 1)]
+    return 0, np.zeros((0, 2), np.int64)
+
+
+def _describe(shared, narrow: bool):
+    """(id, copies, v) -> (keys, id, copies, packed vector): the lists that each vector is posted in."""
+
     def run(batches):
-        pivots = shared_pivots.value
-        k = min(nearest, len(pivots))
-        sets = np.array(list(combinations(range(k), min(shared, k))), np.int64).reshape(-1, min(shared, k))
+        pivots, nearest, pairs = shared.value
         for b in batches:
-            good, x = unit_rows(b.column(1), pivots.shape[1])
-            if not len(good):
+            x = np.array(b.column(2).flatten().to_numpy(zero_copy_only=False), np.float64).reshape(b.num_rows, -1)
+            if not len(x):
                 continue
-            sims = x @ pivots.T
-            top = np.sort(np.argsort(-sims, axis=1, kind="stable")[:, :k], axis=1)
-            code = np.zeros((len(top), len(sets)), np.int64)
-            for c in range(sets.shape[1]):
-                code = code * len(pivots) + top[:, sets[:, c]]
-            ids = b.column(0).to_numpy(zero_copy_only=False)[good]
-            marks = np.packbits((top[:, :, None] == np.arange(len(pivots))).any(axis=1), axis=1)
+            keys = posted_keys(permutation(_units(x)[1], pivots, nearest), pairs, len(pivots))
+            packed = x.astype(np.float32 if narrow else np.float64)
             yield pa.RecordBatch.from_arrays(
-                [pa.array(code.tolist(), pa.list_(pa.int64())), pa.array(ids, pa.int64()), pa.array(x.tolist(), pa.list_(pa.float64())), pa.array([m.tobytes() for m in marks], pa.binary())],
-                ["keys", "id", "unit", "marks"],
+                [_lists(keys), b.column(0), b.column(1), _packed(packed)], ["keys", "id", "copies", "vector"]
             )
 
     return run
 
 
+def _lists(rows: np.ndarray) -> pa.ListArray:
+    return pa.ListArray.from_arrays(pa.array(np.arange(len(rows) + 1) * rows.shape[1], pa.int32()), pa.array(rows.ravel()))
+
+
+def _packed(rows: np.ndarray) -> pa.Array:
+    """The bytes of each row as a binary value."""
+    rows = np.ascontiguousarray(rows)
+    ends = pa.array(np.arange(len(rows) + 1) * (rows.itemsize * rows.shape[1]), pa.int32())
+    return pa.Array.from_buffers(pa.binary(), len(rows), [None, ends.buffers()[1], pa.py_buffer(rows)])
+
+
+def _unpacked(values: pa.Array, kind, width: int) -> np.ndarray:
+    return np.frombuffer(b"".join(v.as_buffer() for v in values), kind).reshape(-1, width)
+
+
 def _forest(adjacent: np.ndarray) -> list[tuple[int, int]]:
     """Edges of a spanning forest of a symmetric boolean matrix."""
     todo, out = adjacent.any(axis=1), []
@@ -113,67 +196,96 @@ def _forest(adjacent: np.ndarray) -> list[tuple[int, int]]:
     return out
 
 
-def _links_of(key: int, left, right, pivots: int, shared: int, cosine: float):
+def _here_first(key: int, one: np.ndarray, two: np.ndarray) -> np.ndarray:
+    """Whether ``key`` is the smallest key that a row of ``one`` and a row of ``two`` share (both hold it): a matrix.
+
+    Rows are sorted. Vectors posted alike are one row here, so the work follows the number of different postings.
+    """
+    a, of = np.unique(np.where(one < key, one, -1), axis=0, return_inverse=True)
+    b, by = np.unique(np.where(two < key, two, -1), axis=0, return_inverse=True)
+    earlier = np.unique(np.concatenate([a.ravel(), b.ravel()]))
+
+    def holds(rows: np.ndarray) -> np.ndarray:
+        out = np.zeros((len(rows), len(earlier)), np.float32)
+        np.put_along_axis(out, np.searchsorted(earlier, rows), 1, axis=1)
+        return out * (earlier >= 0)
+
+    met = holds(a) @ holds(b).T > 0
+    return ~met[of.ravel()][:, by.ravel()]
+
+
+def _links_of(key: int, left, right, cosine: float):
     """Links inside a block or between two: (ids, counts), forest edges."""
-    ids, x, m = left
-    other_ids, y, o = (left if right is None else right)
-    smallest = key % pivots
-    both = m[:, : smallest + 1] @ o[:, : smallest + 1].T
-    near = (x @ y.T >= cosine) & (both == shared)
+    ids, copies, x, keys = left
+    other_ids, other_copies, y, other_keys = left if right is None else right
+    near = x @ y.T >= cosine
     if right is None:
         np.fill_diagonal(near, False)
-        return [(ids, near.sum(axis=1))], [(ids[a], ids[b]) for a, b in _forest(near)]
+    rows, cols = near.any(axis=1), near.any(axis=0)
+    if not rows.any():
+        return [], []
+    near[np.ix_(rows, cols)] &= _here_first(key, keys[rows], other_keys[cols])
+    if right is None:
+        return [(ids, near @ copies)], [(ids[a], ids[b]) for a, b in _forest(near)]
     n = len(ids)
     whole = np.zeros((n + len(other_ids),) * 2, bool)
     whole[:n, n:], whole[n:, :n] = near, near.T
     every = np.concatenate([ids, other_ids])
-    return [(ids, near.sum(axis=1)), (other_ids, near.sum(axis=0))], [(every[a], every[b]) for a, b in _forest(whole)]
+    return [(ids, near @ other_copies), (other_ids, copies @ near)], [(every[a], every[b]) for a, b in _forest(whole)]
 
 
-def _verify(pivots: int, shared: int, cosine: float):
-    """Sorted units (key, i, j, side, id, unit, marks) -> rows (src, dst or null, n)."""
+def _verify(cosine: float, kind, width: int):
+    """Sorted units (key, i, j, side, id, copies, vector, keys) -> rows (src, dst or null, n)."""
 
-    def unit(key, i, j, rows):
-        def part(side):
-            some = [r for r in rows if r[0] == side]
-            ids = np.array([r[1] for r in some], np.int64)
-            marks = np.unpackbits(np.frombuffer(b"".join(r[3] for r in some), np.uint8).reshape(len(some), -1), axis=1)[:, :pivots]
-            return ids, np.array([r[2] for r in some]), marks.astype(np.float32)
+    def part(rows: pa.Table, mine: np.ndarray):
+        if not mine.any():
+            return None
+        some = rows.filter(pa.array(mine))
+        keys = some.column("keys").combine_chunks()
+        ids, copies = (some.column(c).to_numpy().astype(np.int64) for c in ("id", "copies"))
+        vectors = _units(_unpacked(some.column("vector"), kind, width).astype(np.float64))[1]
+        return ids, copies, vectors, np.sort(keys.flatten().to_numpy().reshape(len(ids), -1), axis=1)
 
+    def unit(rows: pa.Table):
+        key, i, j = (rows.column(c)[0].as_py() for c in ("key", "i", "j"))
+        side = rows.column("side").to_numpy()
         if i == j:
-            return _links_of(key, part(0), None, pivots, shared, cosine)
-        left, right = part(0), part(1)
-        return _links_of(key, left, right, pivots, shared, cosine) if len(left[0]) and len(right[0]) else ([], [])
+            return _links_of(key, part(rows, side == 0), None, cosine)
+        left, right = part(rows, side == 0), part(rows, side == 1)
+        return _links_of(key, left, right, cosine) if left and right else ([], [])
+
+    def rows_of(tables):
+        src, dst, n = [], [], []
+        for rows in tables:
+            counts, edges = unit(rows)
+            for ids, found in counts:
+                some = np.nonzero(found)[0]
+                src += ids[some].tolist()
+                dst += [None] * len(some)
+                n += found[some].tolist()
+            src += [int(a) for a, _ in edges]
+            dst += [int(b) for _, b in edges]
+            n += [0] * len(edges)
+        return pa.RecordBatch.from_arrays([pa.array(src, pa.int64()), pa.array(dst, pa.int64()), pa.array(n, pa.int64())], ["src", "dst", "n"])
 
     def run(batches):
-        now, held = None, []
-        out: list[tuple] = []
-
-        def close():
-            counts, edges = unit(*now, held)
-            for ids, n in counts:
-                out.extend((int(a), None, int(c)) for a, c in zip(ids, n) if c)
-            out.extend((int(a), int(b), 0) for a, b in edges)
-
-        def batch():
-            kinds = (pa.int64(), pa.int64(), pa.int64())
-            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), kinds)], ["src", "dst", "n"])
-
+        held: list[pa.RecordBatch] = []
         for b in batches:
-            columns = [b.column(k).to_pylist() for k in range(7)]
-            for key, i, j, *row in zip(*columns):
-                if (key, i, j) != now:
-                    if len(held) > 1:
-                        close()
-                    now, held = (key, i, j), []
-                held.append(row)
-            if len(out) > 10_000:
-                yield batch()
-                out = []
-        if len(held) > 1:
-            close()
-        if out:
-            yield batch()
+            if not b.num_rows:
+                continue
+            marks = [b.column(c).to_numpy() for c in ("key", "i", "j")]
+            cuts = np.nonzero(np.any([m[1:] != m[:-1] for m in marks], axis=0))[0] + 1
+            same = held and all(held[-1].column(c)[-1].as_py() == m[0] for c, m in zip(("key", "i", "j"), marks))
+            ends = [0, *cuts.tolist(), b.num_rows]
+            pieces = [b.slice(a, z - a) for a, z in zip(ends[:-1], ends[1:])]
+            groups = [[*held, pieces[0]]] if same else ([held] if held else []) + [[pieces[0]]]
+            groups += [[p] for p in pieces[1:]]
+            held = groups.pop()
+            ready = [pa.Table.from_batches(g) for g in groups if sum(p.num_rows for p in g) > 1]
+            if ready:
+                yield rows_of(ready)
+        if sum(p.num_rows for p in held) > 1:
+            yield rows_of([pa.Table.from_batches(held)])
 
     return run
 
@@ -183,9 +295,7 @@ def near_vectors(
     id_column: str = "vec_id",
     vector_column: str = "embedding",
     cosine: float = COSINE,
-    pivots: int = PIVOTS,
-    nearest: int = NEAREST,
-    shared: int = SHARED,
+    recall: float = RECALL,
     block: int = BLOCK,
 ) -> DataFrame:
     """``(vec_id, n_links, component_id, kept)`` for each vector.
@@ -198,33 +308,37 @@ def near_vectors(
     """
     spark = vectors.sparkSession
     scratch = Scratch(spark, "pivots")
+    narrow = isinstance(vectors.schema[vector_column].dataType.elementType, FloatType)
     rows = vectors.select(F.col(id_column).cast("long").alias("id"), F.col(vector_column).cast("array<double>").alias("v"))
-    fits = usable(F.col("v")) & (F.size("v") == common_width(rows))
-    named = rows.where(F.col("id").isNotNull() & fits).groupBy("id").agg(F.min("v").alias("v"))
-    chosen = choose_pivots(named.select("v"), pivots)
-    count = len(chosen)
+    width = common_width(rows)
     all_ids = rows.select("id")
-    if count < shared:
-        # too few usable vectors for an index: all of them are pivots, one list holds everything
-        nearest = shared = max(count, 1)
-    if count == 0:
+    if not width:
         return all_ids.select(F.col("id").alias("vec_id"), F.lit(0).cast("long").alias("n_links"), F.col("id").alias("component_id"), F.lit(True).alias("kept"))
-    nearest = min(nearest, count)
-    described = named.select("id", "v").mapInArrow(_describe(spark.sparkContext.broadcast(chosen), nearest, shared), "keys array<long>, id long, unit array<double>, marks binary")
+    named = rows.where(F.col("id").isNotNull() & usable(F.col("v")) & (F.size("v") == width)).groupBy("id").agg(F.min("v").alias("v"))
+    named = scratch.write(named, "named")
+    classes = scratch.write(named.groupBy("v").agg(F.min("id").alias("id"), F.count(F.lit(1)).alias("copies")), "classes")
+    pivots = pivot_count(scratch.observed["rows"])
+    x = sampled(classes, min(max(SAMPLE, 4 * pivots), max(64, MOST_SAMPLED // width)))
+    chosen = choose_pivots(x, min(pivots, max(len(x) // 2, LEAST_PIVOTS)))
+    nearest, pairs = fit(x, chosen, cosine, recall)
+    shared = spark.sparkContext.broadcast((x[chosen], nearest, pairs))
+    described = classes.select("id", "copies", "v").mapInArrow(_describe(shared, narrow), "keys array<long>, id long, copies long, vector binary")
     described = scratch.write(described, "described")
     postings = described.select("id", F.explode("keys").alias("key"))
-    sizes = postings.groupBy("key").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
+    sizes = scratch.write(postings.groupBy("key").agg(F.count(F.lit(1)).alias("size")).where("size > 1"), "sizes")  # a join with a table can split a hot key
     met = postings.join(sizes, "key").withColumn("blocks", F.ceil(F.col("size") / block).cast("int"))
     met = met.withColumn("mine", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
     i, j = F.least("mine", "b"), F.greatest("mine", "b")
     units = met.select("key", "id", "mine", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("b"))
     units = units.select("key", i.alias("i"), j.alias("j"), F.when(F.col("mine") == i, 0).otherwise(1).alias("side"), "id")
-    units = units.join(described.select("id", "unit", "marks"), "id").select("key", "i", "j", "side", "id", "unit", "marks")
+    units = units.join(described, "id").select("key", "i", "j", "side", "id", "copies", "vector", "keys")
     dealt = units.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
-    found = scratch.write(dealt.mapInArrow(_verify(count, shared, cosine), "src long, dst long, n long"), "found")
-    links = found.where("dst is null").groupBy(F.col("src").alias("id")).agg(F.sum("n").alias("n_links"))
-    roots = hook_and_shrink(found.where("dst is not null").select("src", "dst"))
-    out = all_ids.join(links, "id", "left").join(roots, "id", "left")
+    found = scratch.write(dealt.mapInArrow(_verify(cosine, np.float32 if narrow else np.float64, width), "src long, dst long, n long"), "found")
+    links = found.where("dst is null").groupBy(F.col("src").alias("first")).agg(F.sum("n").alias("more"))
+    roots = hook_and_shrink(found.where("dst is not null").select("src", "dst")).withColumnRenamed("id", "first")
+    grouped = classes.withColumnRenamed("id", "first").join(links, "first", "left").join(roots, "first", "left")
+    grouped = grouped.select("v", (F.coalesce("more", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component", "first").alias("component"))
+    out = all_ids.join(named.join(grouped, "v").drop("v"), "id", "left")
     component = F.coalesce("component", "id")
     return out.select(
         F.col("id").alias("vec_id"),
