@@ -13,7 +13,6 @@ put together from word windows of a bounded, documented sample of labelled docum
 
 from __future__ import annotations
 
-import re
 from dataclasses import dataclass
 
 import numpy as np
@@ -28,7 +27,7 @@ GRAMS = (1, 2, 3, 4)
 UNKNOWN = "und"
 #: Words that one forward-backward pass holds at a time, and text bytes held as words.
 CELLS, PIECE = 150_000, 3_000_000
-LETTER = re.compile(r"[^\W\d_]")
+MOST_LABELS = 1024
 
 
 def feature_ids(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
@@ -157,15 +156,18 @@ def train(samples: dict[str, list[list[bytes]]], rounds: int = 3, batch: int = 6
     return field
 
 
-def fit(labelled: DataFrame, text_column: str = "text", lang_column: str = "lang", fit_rows: int = 1000, window: int = 30) -> Field | None:
+def fit(labelled: DataFrame, text_column: str = "text", lang_column: str = "lang", fit_rows: int = 1000, window: int = 30, most_labels: int = MOST_LABELS) -> Field | None:
     """Train on at most about ``fit_rows`` documents of each language, chosen by a hash of their content.
 
+    Of a column with more values than ``most_labels`` the most frequent ones are learned.
+
     From each chosen document come up to three windows of ``window`` words, spread over the whole
     text. Null or empty texts and null languages teach nothing; None without any labelled row.
     """
     rows = labelled.select(F.col(text_column).alias("text"), F.col(lang_column).alias("lang"), *([F.col("doc_id").alias("id")] if "doc_id" in labelled.columns else [F.lit(0).alias("id")]))
     rows = rows.where("text is not null and lang is not null")
-    counts = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
+    found = rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "lang").limit(most_labels)
+    counts = {r["lang"]: r["n"] for r in found.collect()}
     if not counts:
         return None
     share = F.create_map(*[F.lit(x) for k, n in counts.items() for x in (k, min(1.0, fit_rows / n))])
@@ -213,7 +215,7 @@ class Labeller:
             part = new[at : at + 50_000]
             place.update(zip(part, range(len(place), len(place) + len(part))))
             self.table = np.concatenate([self.table, self.field.scores(part).astype(np.float32)])
-            has = [bool(LETTER.search(w.decode("utf-8", "replace"))) for w in part]
+            has = [any(map(str.isalpha, w.decode("utf-8", "replace"))) for w in part]
             self.letter = np.concatenate([self.letter, np.array(has, bool)])
         return np.fromiter(map(place.__getitem__, words), np.int64, len(words))
 
@@ -275,17 +277,21 @@ class Labeller:
 SPANS = "array<struct<first_word:int,end_word:int,lang:string>>"
 
 
-def label_languages(docs: DataFrame, field: Field | None, text_column: str = "text", carry: list[str] | None = None, spans: bool = False) -> DataFrame:
+def label_languages(docs: DataFrame, field: Field | None, text_column: str = "text", carry: list[str] | None = None, spans: bool = False, names: tuple[str, str, str] = ("lang_pred", "score", "spans")) -> DataFrame:
     """``carry`` columns of ``docs`` with ``lang_pred``, ``score`` and, if asked, word ``spans``.
 
+    The added columns can be given other ``names``; carried columns of these names give way to them.
+
     ``lang_pred`` is a learned label, or ``und`` with score 0 if the text is null or has no letter,
     or nothing was learned. Rows stay as they are, repeated ones too; an empty table gives none.
     """
+    added = names if spans else names[:2]
     carry = [c for c in docs.columns if c != text_column] if carry is None else carry
+    carry = [c for c in carry if c.lower() not in {x.lower() for x in added}]
     shared = docs.sparkSession.sparkContext.broadcast(vars(field) if field else None)
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*carry).schema) if carry else ""
-    schema = f"{schema}{', ' if schema else ''}lang_pred string, score double" + (f", spans {SPANS}" if spans else "")
-    names = [*carry, "lang_pred", "score"] + (["spans"] if spans else [])
+    schema = ", ".join([*([schema] if schema else []), *(f"`{x}` {kind}" for x, kind in zip(added, ("string", "double", SPANS)))])
+    every = [*carry, *added]
 
     def run(batches):
         labeller = Labeller(Field(**shared.value)) if shared.value else None
@@ -297,7 +303,7 @@ def label_languages(docs: DataFrame, field: Field | None, text_column: str = "te
             if spans:
                 kind = pa.list_(pa.struct([("first_word", pa.int32()), ("end_word", pa.int32()), ("lang", pa.string())]))
                 columns.append(pa.array([[dict(zip(("first_word", "end_word", "lang"), r)) for r in x[2]] for x in found], kind))
-            yield pa.RecordBatch.from_arrays(columns, names)
+            yield pa.RecordBatch.from_arrays(columns, every)
 
     return docs.select(*carry, F.col(text_column).alias("__text")).mapInArrow(run, schema)
 

@@ -74,15 +74,16 @@ def dedup_lines(
     window: int = WINDOW,
     divisor: int = DIVISOR,
     shortest: int = 1,
+    names: tuple[str, str] = ("n_lines", "n_removed"),
 ) -> DataFrame:
     """``docs`` with repeated chunks taken out of the text, and ``n_lines``, ``n_removed``.
 
-    All rows and columns stay (columns named ``n_lines`` or ``n_removed`` are replaced). A null text
+    All rows and columns stay (columns that have one of the ``names`` of the added ones are replaced). A null text
     stays null with null counts; an empty text has one empty line. Lines that stay are joined by
     line feeds; a text of which all chunks are copies becomes empty. Rows with the same id and text
     are one document: what is first in one is first in all of them. Null ids come last in the order.
     """
-    kept = [c for c in docs.columns if c not in ("n_lines", "n_removed")]
+    kept = [c for c in docs.columns if c.lower() not in {x.lower() for x in names}]
     source = docs.select(*kept)
     key = F.struct(F.col(id_column).isNull().alias("none"), F.coalesce(F.col(id_column).cast("long"), F.lit(0)).alias("id"), F.xxhash64(text_column).alias("h"))
     keyed = source.withColumn("__key", key)
@@ -106,9 +107,9 @@ def dedup_lines(
 
     def rest(c: Column) -> Column:
         gone = F.col("__removed")
-        stay = F.filter(c["chunks"], lambda _, i: ~F.array_contains(gone, i))
+        stay = F.array_except(F.sequence(F.lit(0), F.size(c["chunks"]) - 1), gone)  # by a hash set: linear in the chunks
         return F.struct(
-            F.array_join(F.transform(stay, lambda x: _text_of(c, x)), "\n").alias("text"),
+            F.array_join(F.transform(stay, lambda i: _text_of(c, F.get(c["chunks"], i))), "\n").alias("text"),
             F.size(c["lines"]).cast("long").alias("n_lines"),
             F.aggregate(gone, F.lit(0), lambda total, i: total + F.get(c["chunks"], i)["n"]).cast("long").alias("n_removed"),
         )
@@ -116,7 +117,7 @@ def dedup_lines(
     whole = F.when(F.col(text_column).isNotNull(), F.struct(F.col(text_column).alias("text"), F.size(F.split(text_column, "\n", -1)).cast("long").alias("n_lines"), F.lit(0).cast("long").alias("n_removed")))
     done = F.when(F.col("__removed").isNull(), whole).otherwise(_let(cut, rest))
     out = tied.drop("__suspects").join(removed, "__key", "left").select(*kept, done.alias("__done"))
-    return out.select(*[F.col("__done.text").alias(c) if c == text_column else F.col(c) for c in kept], "__done.n_lines", "__done.n_removed")
+    return out.select(*[F.col("__done.text").alias(c) if c == text_column else F.col(c) for c in kept], F.col("__done.n_lines").alias(names[0]), F.col("__done.n_removed").alias(names[1]))
 
 
 ORACLE = f"""

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ballgraph.llm.texts import words_of
+from ballgraph.llm.texts import first_of_groups, words_of
 from ballgraph.operators.hooking import hook_and_shrink
 from ballgraph.plans.state import Scratch
 
@@ -165,14 +165,14 @@ def near_duplicates(docs: DataFrame, id_column: str = "doc_id", text_column: str
     return out
 
 
-def one_of_each_group(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
-    """The rows of ``docs`` that are first in their group of near copies (smallest id).
+def one_of_each_group(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text", shingle: int = 3) -> DataFrame:
+    """The rows of ``docs`` that have the smallest id of their group of linked fingerprints.
 
-    Of repeated rows one stays; a group that has null ids only is kept whole.
+    Rows are told apart by id and text; of repeated rows one stays. A group of null ids only is kept whole.
     """
-    groups = near_duplicates(docs, id_column, text_column)
-    keep = groups.where("doc_id = component_id").select(F.col("doc_id").alias("__keep")).distinct()
-    kept = docs.join(keep, docs[id_column] == keep["__keep"], "left_semi").dropDuplicates([id_column])
-    lone = groups.where("doc_id is null and component_id is null").limit(1)
-    nulls = docs.where(F.col(id_column).isNull()).join(lone.select(F.lit(1).alias("__one")), how="left_semi")
-    return kept.unionByName(nulls)
+    scratch = Scratch(docs.sparkSession, "simhash")
+    texts = docs.select(F.xxhash64(text_column).alias("h"), F.col(text_column).alias("t")).dropDuplicates(["h"])
+    fps = scratch.write(fingerprints(texts, "h", "t", shingle).withColumnRenamed("id", "h"), "fps")
+    roots = hook_and_shrink(links(fps)).withColumnRenamed("id", "fp")
+    groups = fps.join(roots, "fp", "left").select("h", F.coalesce("component", "fp").alias("group"))
+    return first_of_groups(docs, groups, scratch, id_column, text_column)

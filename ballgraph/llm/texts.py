@@ -88,3 +88,32 @@ def doc_key(id_column: str = "doc_id", text_column: str = "text") -> Column:
 
 def smallest_by(df: DataFrame, keys: list[str], column: str) -> DataFrame:
     return df.groupBy(*keys).agg(F.min(column).alias(column))
+
+
+def fresh(taken: list[str], *names: str) -> list[str]:
+    """``names``, each with as many underscores in front as keep it apart from ``taken``, whatever the case."""
+    known = {c.lower() for c in taken}
+    out = []
+    for name in names:
+        while name.lower() in known:
+            name = f"_{name}"
+        known.add(name.lower())
+        out.append(name)
+    return out
+
+
+def first_of_groups(docs: DataFrame, groups: DataFrame, scratch, id_column: str, text_column: str) -> DataFrame:
+    """The rows of ``docs`` with the smallest id of their group; ``groups(h, group)`` has the group of each ``xxhash64`` of a text.
+
+    Rows are told apart by id and text; of repeated rows one stays. A group of null ids only is kept whole.
+    """
+    mark, keep_id, keep_mark = fresh(docs.columns, "__h", "__keep", "__k")
+    named = docs.withColumn(mark, F.xxhash64(text_column))
+    rows = named.select(F.col(id_column).alias("id"), F.col(mark).alias("h")).join(groups, "h")
+    least = rows.groupBy("group").agg(F.min(F.when(F.col("id").isNotNull(), F.struct("id", "h"))).alias("m"))
+    least = scratch.write(least, "least")
+    keep = least.where("m is not null").select(F.col("m.id").alias(keep_id), F.col("m.h").alias(keep_mark))
+    kept = named.join(keep, (F.col(id_column) == F.col(keep_id)) & (F.col(mark) == F.col(keep_mark)), "left_semi").dropDuplicates([id_column, mark])
+    nameless = groups.join(least.where("m is null"), "group", "left_semi").select(F.col("h").alias(keep_mark))
+    nulls = named.where(F.col(id_column).isNull()).join(nameless, F.col(mark) == F.col(keep_mark), "left_semi")
+    return kept.unionByName(nulls).select(*docs.columns)
