@@ -5,12 +5,17 @@ random walk reads a sequence with a pointer that stays or moves by a random bit
 word), so sequences at a small edit distance give outputs at a small Hamming distance. Each
 repetition has a walk of its own and hashes a few sampled output places; a window that meets an item
 in any repetition is a candidate. The number of repetitions is fitted on the items themselves: they
-are perturbed by as many edits as are allowed, and the measured chance to meet sets it so that
-``recall`` is reached. Candidates are verified by exact edit distance over words, with free ends in
-the document.
+are perturbed by as many edits as are allowed, substitutions, deletions, insertions or all of them,
+with other words behind, and cut to the item's length as a window of a document is. The least of the
+four measured chances to meet sets it so that ``recall`` is reached; where ``MOST_REPEATS`` are not
+enough, every window is verified. Candidates are verified by exact edit distance over words, with
+free ends in the document.
 
 Windows are placed where a document has ``q`` consecutive words of the item, at the same offset. By
 the pigeonhole rule a passage within the allowed edits has such a run, so no window is lost by it.
+Items of more than ``LONG`` words are not embedded, as a walk over them costs more than it saves:
+their windows, joined where they overlap by more than the allowed edits, are verified if they share
+as many runs with the item as that number of edits must leave.
 """
 
 from __future__ import annotations
@@ -25,7 +30,9 @@ from pyspark.sql import functions as F
 
 from ballgraph.llm.texts import WordHashes, gram_hashes, mixed, words_of
 
-SIMILARITY, RECALL, SAMPLED, MOST_REPEATS = 0.8, 0.95, 3, 48
+SIMILARITY, RECALL, SAMPLED, MOST_REPEATS = 0.8, 0.96, 3, 128
+#: Items for the fit of each kind of edit and repetitions tried at a time, words of an item from which on it is not embedded, and words held in one array of windows.
+TRIALS, STEP, LONG, CELLS = 240, 8, 4096, 1 << 20
 TABLE = 1 << 22
 #: Text bytes held as words at a time; bytes of items that travel to the executors at once.
 PIECE, ITEM_BYTES = 3_000_000, 32_000_000
@@ -40,14 +47,14 @@ def seed_length(n: int, similarity: float) -> int:
     return max(1, min(3, (n - k) // (k + 1)))
 
 
-def signatures(rows: np.ndarray, lengths: np.ndarray, repeats: int, sampled: int) -> np.ndarray:
-    """(rows, repeats) hashes of sampled places of the random-walk embedding of zero-padded rows."""
+def signatures(rows: np.ndarray, lengths: np.ndarray, repeats: int, sampled: int, first: int = 0) -> np.ndarray:
+    """(rows, repeats) hashes of sampled places of the random-walk embedding of zero-padded rows, from repetition ``first`` on."""
     m, width = rows.shape
     padded = np.concatenate([rows, np.zeros((m, 1), np.uint64)], axis=1)
     at = np.arange(m)
     out = np.zeros((m, repeats), np.uint64)
     for r in range(repeats):
-        rng = np.random.default_rng(1000 + r)
+        rng = np.random.default_rng(1000 + first + r)
         picks = np.sort((rng.random(sampled)[None] * 3 * lengths[:, None]).astype(np.int64), axis=1)
         salts = rng.integers(0, 1 << 63, 3 * width, dtype=np.uint64)
         place = np.zeros(m, np.int64)
@@ -89,14 +96,18 @@ class Index:
     similarity: float
 
 
-def _perturbed(words: np.ndarray, edits: int, rng) -> np.ndarray:
+KINDS = ("substitute", "delete", "insert", "mixed")
+
+
+def _perturbed(words: np.ndarray, edits: int, kind: str, rng) -> np.ndarray:
+    """``words`` after ``edits`` edits of a kind at places drawn anew each time."""
     out = words.tolist()
     for _ in range(edits):
-        kind, at = int(rng.integers(0, 3)), int(rng.integers(0, max(1, len(out))))
-        other = int(rng.integers(1, 1 << 62))
-        if kind == 0 and out:
+        now = KINDS[int(rng.integers(0, 3))] if kind == "mixed" else kind
+        at, other = int(rng.integers(0, max(1, len(out)))), int(rng.integers(1, 1 << 62))
+        if now == "substitute" and out:
             out[at] = other
-        elif kind == 1 and len(out) > 1:
+        elif now == "delete" and len(out) > 1:
             del out[at]
         else:
             out.insert(at, other)
@@ -110,6 +121,62 @@ def _rows(sequences: list[np.ndarray], lengths: np.ndarray) -> np.ndarray:
     return rows
 
 
+def _slices(lengths: np.ndarray):
+    """(begin, end) of runs of ascending ``lengths`` that hold at most ``CELLS`` words when padded, or one row."""
+    at = 0
+    while at < len(lengths):
+        most = min(len(lengths), at + max(1, CELLS // int(lengths[at])))
+        end = min(most, at + max(1, CELLS // int(lengths[most - 1])))
+        yield at, end
+        at = end
+
+
+def _signs(sequences: list[np.ndarray], lengths: np.ndarray, repeats: int, sampled: int, first: int = 0) -> np.ndarray:
+    """``signatures`` of sequences of any lengths, in bounded memory; nothing for those above ``LONG``."""
+    out = np.zeros((len(sequences), repeats), np.uint64)
+    order = np.argsort(lengths, kind="stable")
+    order = order[lengths[order] <= LONG]
+    for a, z in _slices(lengths[order]):
+        part = order[a:z]
+        out[part] = signatures(_rows([sequences[k] for k in part], lengths[part]), lengths[part], repeats, sampled, first)
+    return out
+
+
+def fit_repeats(index: Index, recall: float) -> int:
+    """Repetitions that let ``recall`` of perturbed items meet their item in a window, whatever the kind of edit; 0 if none do."""
+    rng = np.random.default_rng(5)
+    short = np.nonzero(index.lengths <= LONG)[0]
+    if not len(short):
+        return 1
+    chosen = np.resize(rng.permutation(short), min(TRIALS, 40 * len(short)))
+    missed = math.floor((1 - recall) * len(chosen))
+    open_windows = []
+    for kind in KINDS:
+        texts = []
+        for k in chosen:
+            w = index.words[k]
+            strange = rng.integers(1, 1 << 62, (2, len(w)), dtype=np.uint64)
+            texts.append(np.concatenate([strange[0], _perturbed(w, allowed(len(w), index.similarity), kind, rng), strange[1]]))
+        sizes = np.array([len(t) for t in texts])
+        flat, starts = np.concatenate(texts), np.concatenate([[0], np.cumsum(sizes)])
+        rows = _windows(index, flat, np.repeat(np.arange(len(texts)), sizes), starts)
+        rows = rows[rows[:, 1] == chosen[rows[:, 0]]]
+        open_windows.append((flat, starts, rows[np.argsort(index.lengths[rows[:, 1]], kind="stable")]))
+    done = np.zeros((len(KINDS), STEP), np.int64)  # trials met after each repetition
+    for first in range(0, MOST_REPEATS, STEP):
+        signs = _signs(index.words, index.lengths, STEP, index.sampled, first)
+        for k, (flat, starts, rows) in enumerate(open_windows):
+            own, met = index.lengths[rows[:, 1]], np.zeros((len(chosen), STEP), bool)
+            for a, z in _slices(own):
+                np.logical_or.at(met, rows[a:z, 0], _same(index, flat, starts, rows[a:z], own[a:z], signs, STEP, first))
+            done[k] = done[k, -1] + np.logical_or.accumulate(met, axis=1).sum(axis=0)
+            open_windows[k] = (flat, starts, rows[~met.any(axis=1)[rows[:, 0]]])
+        enough = np.nonzero((len(chosen) - done <= missed).all(axis=0))[0]
+        if len(enough):
+            return first + int(enough[0]) + 1
+    return 0
+
+
 def build(items: list[tuple[object, str | None]], similarity: float = SIMILARITY, recall: float = RECALL, sampled: int = SAMPLED) -> Index | None:
     """Index of the items that have a word; None if there is none."""
     hashes = WordHashes()
@@ -118,14 +185,6 @@ def build(items: list[tuple[object, str | None]], similarity: float = SIMILARITY
         return None
     ids, words = [p[0] for p in pairs], [p[1] for p in pairs]
     lengths = np.array([len(w) for w in words])
-    rng = np.random.default_rng(5)
-    chosen = rng.choice(len(words), min(100, len(words)), replace=False)
-    trial = [(words[i], _perturbed(words[i], allowed(len(words[i]), similarity), rng)) for i in chosen for _ in range(4)]
-    own = np.array([len(a) for a, _ in trial])
-    same = signatures(_rows([a for a, _ in trial], own), own, MOST_REPEATS, sampled) == signatures(_rows([b for _, b in trial], own), own, MOST_REPEATS, sampled)
-    met = np.array([same[:, :r].any(axis=1).mean() for r in range(1, MOST_REPEATS + 1)])
-    enough = np.nonzero(met >= recall)[0]
-    repeats = int(enough[0]) + 1 if len(enough) else MOST_REPEATS
     seeds = {}
     for q in {seed_length(int(n), similarity) for n in lengths}:
         grams, of, at = [], [], []
@@ -140,11 +199,14 @@ def build(items: list[tuple[object, str | None]], similarity: float = SIMILARITY
         table = np.zeros(TABLE, bool)
         table[(g & np.uint64(TABLE - 1)).astype(np.int64)] = True
         seeds[q] = (g[order], o[order], a[order], table)
-    return Index(ids, words, lengths, seeds, repeats, sampled, signatures(_rows(words, lengths), lengths, repeats, sampled), similarity)
+    index = Index(ids, words, lengths, seeds, 0, sampled, np.zeros((len(words), 0), np.uint64), similarity)
+    index.repeats = fit_repeats(index, recall)
+    index.signs = _signs(words, lengths, index.repeats, sampled)
+    return index
 
 
 def _windows(index: Index, flat: np.ndarray, doc_of: np.ndarray, starts: np.ndarray):
-    """(document, item, start) of windows placed by seeds; start is relative to the document."""
+    """(document, item, start, runs) of windows placed by seeds: the start in the document and how many runs place it there."""
     docs, items, at = [], [], []
     for q, (grams, of, offset, table) in index.seeds.items():
         g = gram_hashes(flat, q)
@@ -160,7 +222,34 @@ def _windows(index: Index, flat: np.ndarray, doc_of: np.ndarray, starts: np.ndar
         items.append(of[which])
         at.append(np.maximum(spot - starts[d] - offset[which], 0))
     rows = np.stack([np.concatenate(docs), np.concatenate(items), np.concatenate(at)], axis=1)
-    return np.unique(rows, axis=0)
+    rows, runs = np.unique(rows, axis=0, return_counts=True)
+    return np.concatenate([rows, runs[:, None]], axis=1)
+
+
+def _joined(index: Index, rows: np.ndarray):
+    """(document, item, first start, last start) of windows of long items that hold runs enough for a match.
+
+    ``k`` edits spoil at most ``k * q`` of the runs of ``q`` words, so a passage keeps the others; all of them
+    start within ``k`` words of each other.
+    """
+    for d, i in np.unique(rows[:, :2], axis=0).tolist():
+        own = rows[(rows[:, 0] == d) & (rows[:, 1] == i)]
+        n = int(index.lengths[i])
+        q, most = seed_length(n, index.similarity), allowed(n, index.similarity)
+        needed = max(1, n - q + 1 - most * q)
+        cuts = np.nonzero(np.diff(own[:, 2]) > most)[0] + 1
+        for group in np.split(own, cuts):
+            if group[:, 3].sum() >= needed:
+                yield d, i, int(group[0, 2]), int(group[-1, 2])
+
+
+def _same(index: Index, flat, starts, part, own, signs, repeats: int, first: int = 0) -> np.ndarray:
+    """(windows, repeats): whether a window has its item's signature."""
+    cols = np.arange(int(own.max()))
+    take = (starts[part[:, 0]] + part[:, 2])[:, None] + cols[None]
+    inside = (cols[None] < own[:, None]) & (take < starts[part[:, 0] + 1][:, None])
+    window = np.where(inside, flat[np.minimum(take, len(flat) - 1)], np.uint64(0))
+    return signatures(window, own, repeats, index.sampled, first) == signs[part[:, 1]]
 
 
 def find(index: Index, texts: list[str | None], hashes: WordHashes) -> list[tuple[int, int, int, int]]:
@@ -177,25 +266,25 @@ def find(index: Index, texts: list[str | None], hashes: WordHashes) -> list[tupl
         starts = np.concatenate([[0], np.cumsum(sizes)])
         flat = hashes([w for ws in words for w in ws])
         doc_of = np.repeat(np.arange(len(words)), sizes)
-        rows = _windows(index, flat, doc_of, starts) if len(flat) else np.zeros((0, 3), np.int64)
-        for k in range(0, len(rows), 8192):
-            part = rows[k : k + 8192]
-            own = index.lengths[part[:, 1]]
-            cols = np.arange(int(own.max()))
-            begin = starts[part[:, 0]] + part[:, 2]
-            take = begin[:, None] + cols[None]
-            inside = (cols[None] < own[:, None]) & (take < starts[part[:, 0] + 1][:, None])
-            window = np.where(inside, flat[np.minimum(take, len(flat) - 1)], np.uint64(0))
-            signs = signatures(window, own, index.repeats, index.sampled)
-            for d, i, s in part[(signs == index.signs[part[:, 1]]).any(axis=1)].tolist():
-                n = int(index.lengths[i])
-                most = allowed(n, index.similarity)
-                low = max(0, s - most)
-                text = flat[starts[d] + low : min(starts[d + 1], starts[d] + s + n + most)]
-                distance, stop = edit_distance_inside(index.words[i], text)
-                if distance <= most:
-                    best = (distance, low + max(0, stop - n))
-                    found[at + d, i] = min(found.get((at + d, i), best), best)
+        rows = _windows(index, flat, doc_of, starts) if len(flat) else np.zeros((0, 4), np.int64)
+        rows = rows[np.argsort(index.lengths[rows[:, 1]], kind="stable")]
+        own = index.lengths[rows[:, 1]]
+        spots = list(_joined(index, rows[own > LONG]))
+        rows, own = rows[own <= LONG], own[own <= LONG]
+        for a, z in _slices(own):
+            part = rows[a:z]
+            if index.repeats:
+                part = part[_same(index, flat, starts, part, own[a:z], index.signs, index.repeats).any(axis=1)]
+            spots += [(d, i, s, s) for d, i, s, _ in part.tolist()]
+        for d, i, s, last in spots:
+            n = int(index.lengths[i])
+            most = allowed(n, index.similarity)
+            low = max(0, s - most)
+            text = flat[starts[d] + low : min(starts[d + 1], starts[d] + last + n + most)]
+            distance, stop = edit_distance_inside(index.words[i], text)
+            if distance <= most:
+                best = (distance, low + max(0, stop - n))
+                found[at + d, i] = min(found.get((at + d, i), best), best)
         at = end
     return [(d, i, *x) for (d, i), x in sorted(found.items())]
 

@@ -18,15 +18,18 @@ two documents share therefore has a kept suffix in both, at the same place of th
 
 from __future__ import annotations
 
+import re
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ballgraph.llm.texts import Stretches, WordHashes, mixed, words_of
+from ballgraph.llm.texts import Stretches, WordHashes, fresh, mixed, words_of
 from ballgraph.plans.state import Scratch
 
 LEAST, GRAM = 50, 16
+WORD = re.compile(r"[^\x20\x09-\x0D]+[\x20\x09-\x0D]*")
 
 
 def minimisers(grams: np.ndarray, span: int) -> np.ndarray:
@@ -58,7 +61,7 @@ def _suffixes(least: int, gram: int):
                 grams = stretch(starts, starts + gram)
                 at = minimisers(grams, least - gram + 1)
                 left, right = np.minimum(at, least - gram), np.minimum(n - at, least)
-                around = stretch(at - left, at) * np.uint64(31) + stretch(at, at + right) + (left * 64 + right).astype(np.uint64)
+                around = stretch(at - left, at) * np.uint64(31) + stretch(at, at + right) + (left << 8 | right).astype(np.uint64)
                 piece = mixed(around)
                 order = np.argsort(piece, kind="stable")
                 first = np.concatenate([[True], np.diff(piece[order]) != 0]) if len(order) else np.zeros(0, bool)
@@ -150,6 +153,8 @@ def repeated_passages(docs: DataFrame, id_column: str = "doc_id", text_column: s
     shorter texts, and repetition inside one document, give nothing. Null ids count as documents by
     their text; they own no copy and have none.
     """
+    if not 1 <= gram <= least <= 255:
+        raise ValueError("a spot packs its words left and right into a byte each: 1 <= gram <= least <= 255")
     scratch = Scratch(docs.sparkSession, "suffixes")
     keyed = docs.select(F.col(id_column).cast("long").alias("id"), F.xxhash64(text_column).alias("h"), F.col(text_column).alias("text")).where("text is not null")
     keyed = keyed.withColumn("doc", F.xxhash64("id", "h"))
@@ -197,27 +202,30 @@ def repeated_passages(docs: DataFrame, id_column: str = "doc_id", text_column: s
 
 
 def without_copies(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text", least: int = LEAST, gram: int = GRAM) -> DataFrame:
-    """``docs`` with the words of ``copies`` taken out; texts that hold none stay byte for byte."""
-    import re
-
+    """``docs`` with the words of ``copies`` taken out; texts that hold none stay byte for byte, and so do all other columns."""
+    ident, mark, cut = fresh(docs.columns, "__id", "__h", "__copies")
     found = repeated_passages(docs, id_column, text_column, least, gram).where(F.size("copies") > 0)
-    found = found.select(F.col("id").alias("__id"), F.col("h").alias("__h"), "copies")
-    tied = docs.join(found, F.col(id_column).eqNullSafe(F.col("__id")) & (F.xxhash64(text_column) == F.col("__h")), "left")
-    word = re.compile(r"[^\x20\x09-\x0D]+\s*")
-
-    @F.udf("string")
-    def rest(text, copies):
-        if text is None or not copies:
-            return text
-        marks = [m.span() for m in word.finditer(text)]
-        out, at = [], 0
-        for c in copies:
-            out.append(text[at : marks[c["start"]][0]])
-            at = marks[c["end"] - 1][1]
-        return "".join(out) + text[at:]
-
-    text = rest(F.col(text_column), "copies")
-    return tied.select(*[text.alias(c) if c == text_column else docs[c] for c in docs.columns])
+    found = found.select(F.col("id").alias(ident), F.col("h").alias(mark), F.col("copies").alias(cut))
+    tied = docs.join(found, docs[id_column].eqNullSafe(found[ident]) & (F.xxhash64(docs[text_column]) == found[mark]), "left")
+    place = docs.columns.index(text_column)
+
+    def run(batches):
+        for b in batches:
+            texts, copies = b.column(place), b.column(b.num_columns - 1)
+            rest = [t.as_py() if c.as_py() is None else _without(t.as_py(), c.as_py()) for t, c in zip(texts, copies)]
+            columns = [pa.array(rest, pa.string()) if k == place else b.column(k) for k in range(b.num_columns - 1)]
+            yield pa.RecordBatch.from_arrays(columns, b.schema.names[:-1])
+
+    return tied.select(*[docs[c] for c in docs.columns], found[cut]).mapInArrow(run, docs.schema)
+
+
+def _without(text: str, copies: list[dict]) -> str:
+    marks = [m.span() for m in WORD.finditer(text)]
+    out, at = [], 0
+    for c in copies:
+        out.append(text[at : marks[c["start"]][0]])
+        at = marks[c["end"] - 1][1]
+    return "".join(out) + text[at:]
 
 
 def repeated_documents(docs: DataFrame) -> DataFrame:

@@ -5,7 +5,7 @@ latest earlier full response of the same canonical URL (an as-of join), the vali
 checked, and the headers that a 304 answer may update replace those of the response.
 
 The as-of join works on distinct instants of a URL, after partial aggregation, and in two steps:
-inside time buckets, and from bucket to bucket by each bucket's last response. A URL with very many
+inside time buckets of like size, and from bucket to bucket by each bucket's last response. A URL with very many
 captures is so spread over up to ``BUCKETS`` window groups, and no payload is moved.
 """
 
@@ -43,17 +43,33 @@ def _tagged(records: DataFrame) -> DataFrame:
     return records.select("record_id", canonical_url(F.col("url")).alias("url_key"), F.col("ts").cast("long").alias("ts"), "kind", headers.alias("headers"))
 
 
+def _bucket(ts: Column, cuts: list[int]) -> Column:
+    """How many of the ascending ``cuts`` are at most ``ts``, by halving: a tree of comparisons as deep as log2 of their number."""
+    if not cuts:
+        return F.lit(0)
+
+    def count(low: int, high: int) -> Column:
+        if low == high:
+            return F.lit(low)
+        middle = (low + high) // 2
+        return F.when(ts < cuts[middle], count(low, middle)).otherwise(count(middle + 1, high))
+
+    return count(0, len(cuts))
+
+
 def as_of(left: DataFrame, right: DataFrame, key: str, ts: str, value: str, buckets: int = BUCKETS) -> DataFrame:
     """``left`` with the ``value`` of the latest row of ``right`` with the same key and a smaller time.
 
+    Buckets are cut at quantiles of all times, so a few wrong ones do not put the others into one bucket.
+
     ``left`` has ``key`` and ``ts``; ``right`` has one ``value`` (never null) for each key and time.
     Rows with a null key or time stay and get null.
     """
-    ends = left.select(ts).unionByName(right.select(ts)).agg(F.min(ts).alias("a"), F.max(ts).alias("z")).first()
-    low, width = ends["a"] or 0, max(1, -(-((ends["z"] or 0) - (ends["a"] or 0) + 1) // buckets))
+    times = left.select(ts).unionByName(right.select(ts)).where(F.col(ts).isNotNull())
+    cuts = times.agg(F.percentile_approx(ts, [k / buckets for k in range(1, buckets)], 100 * buckets).alias("c")).first()["c"] if buckets > 1 else []
     instants = left.select(key, ts, F.lit(None).cast(right.schema[value].dataType).alias(value)).unionByName(right.select(key, ts, value))
     instants = instants.where(F.col(key).isNotNull() & F.col(ts).isNotNull()).groupBy(key, ts).agg(F.max_by(value, F.when(F.col(value).isNotNull(), F.lit(1))).alias(value))
-    instants = instants.withColumn("__bucket", F.floor((F.col(ts) - low) / width))
+    instants = instants.withColumn("__bucket", _bucket(F.col(ts), sorted(set(cuts or []))))
     near = Window.partitionBy(key, "__bucket").orderBy(ts).rowsBetween(Window.unboundedPreceding, -1)
     inner = instants.withColumn("__near", F.last(value, ignorenulls=True).over(near))
     last = instants.where(F.col(value).isNotNull()).groupBy(key, "__bucket").agg(F.max_by(value, ts).alias("__last"))
