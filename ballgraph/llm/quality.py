@@ -6,8 +6,10 @@ frequency and projected on the leading singular directions of a labelled sample.
 cosines to all labelled vectors are computed exactly, block by block, and the nearest ones vote with
 their similarity as weight.
 
-The sample is bounded: at most about ``fit_rows`` labelled documents of each label, by hash. Whole
-texts are read, in fitting and in scoring.
+Whole texts of all documents become term vectors once, in a written table. Document frequencies are
+counted over all of it, each task adding its own counts before they meet. The labelled sample is
+bounded: at most about ``fit_rows`` documents of each label, by hash, and only their term vectors (up
+to ``TERMS`` pairs of place and weight) reach the driver.
 """
 
 from __future__ import annotations
@@ -22,6 +24,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ballgraph.llm.language import held_out
+from ballgraph.llm.texts import fresh
+from ballgraph.plans.state import Scratch
 
 TERMS, LATENT, NEIGHBOURS, POWER, BLOCK = 4096, 48, 25, 8, 512
 WORD_WEIGHT = 0.2
@@ -83,22 +87,21 @@ class Voters:
     labels: np.ndarray
     prior: float
 
-    def latent(self, texts: list[str | None], terms: Terms) -> np.ndarray:
-        out = np.zeros((len(texts), self.project.shape[1]))
-        for k, t in enumerate(texts):
-            places, values = terms(t)
+    def latent(self, bags: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
+        out = np.zeros((len(bags), self.project.shape[1]))
+        for k, (places, values) in enumerate(bags):
             if len(places):
                 out[k] = values @ self.project[places]
         size = np.linalg.norm(out, axis=1, keepdims=True)
         return np.divide(out, size, out=out, where=size > 0)
 
-    def score(self, texts: list[str | None], terms: Terms) -> np.ndarray:
-        out = np.full(len(texts), self.prior)
+    def score(self, bags: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
+        out = np.full(len(bags), self.prior)
         if not len(self.labels):
             return out
         k = min(NEIGHBOURS, len(self.labels))
-        for at in range(0, len(texts), BLOCK):
-            x = self.latent(texts[at : at + BLOCK], terms)
+        for at in range(0, len(bags), BLOCK):
+            x = self.latent(bags[at : at + BLOCK])
             cosines = x @ self.vectors.T
             near = np.argpartition(-cosines, k - 1, axis=1)[:, :k]
             weight = np.clip(np.take_along_axis(cosines, near, 1), 0, None) ** POWER
@@ -109,13 +112,12 @@ class Voters:
         return np.clip(out, 0.0, 1.0)
 
 
-def build(texts: list[str], labels: list[int], prior: float, latent: int = LATENT, seed: int = 3) -> Voters:
-    terms = Terms()
-    x = np.zeros((len(texts), TERMS), np.float32)
-    for k, t in enumerate(texts):
-        places, values = terms(t)
+def build(bags: list[tuple[np.ndarray, np.ndarray]], labels: list[int], prior: float, seen: np.ndarray, total: int, latent: int = LATENT, seed: int = 3) -> Voters:
+    """Voters from labelled term vectors; ``seen`` of ``total`` documents have each term."""
+    x = np.zeros((len(bags), TERMS), np.float32)
+    for k, (places, values) in enumerate(bags):
         x[k, places] = values
-    idf = np.log((1 + len(texts)) / (1 + (x > 0).sum(axis=0))) + 0.3
+    idf = np.log((1 + total) / (1 + seen)) + 0.3
     x *= idf.astype(np.float32)
     width = min(latent, *x.shape)
     base = np.random.default_rng(seed).normal(size=(x.shape[0], width + 16)).astype(np.float32)
@@ -125,49 +127,96 @@ def build(texts: list[str], labels: list[int], prior: float, latent: int = LATEN
     _, _, right = np.linalg.svd(base.T @ x, full_matrices=False)
     project = (idf[:, None] * right[:width].T).astype(np.float64)
     out = Voters(project, np.zeros((0, width)), np.array(labels, np.float64), prior)
-    out.vectors = out.latent(texts, terms)
+    out.vectors = out.latent(bags)
     return out
 
 
-def fit(docs: DataFrame, labels: DataFrame, label: str = "quality", fit_rows: int = 1500, id_column: str = "doc_id", text_column: str = "text") -> Voters:
-    """Voters from a sample of ``labels`` rows with label 0 or 1; without any, all texts score 0.5."""
+VECTORS = ("places", "weights", "seen")
+
+
+def describe(docs: DataFrame, carry: list[str], text_column: str = "text") -> DataFrame:
+    """``carry`` columns with ``places`` and ``weights`` of the terms (16-bit and 32-bit values packed).
+
+    Each task adds a row of nulls with ``seen``: how many of its texts have each term, and last how many
+    have any.
+    """
+    named = docs.select(*carry, F.col(text_column).alias("__text"))
+    names = fresh(carry, *VECTORS)
+    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in named.schema[:-1]), *(f"{n} {k}" for n, k in zip(names, ("binary", "binary", "array<long>")))])
+
+    def run(batches):
+        terms, seen, kinds = Terms(), np.zeros(TERMS + 1, np.int64), None
+        for b in batches:
+            kinds = [b.column(k).type for k in range(len(carry))]
+            places, weights = [], []
+            for t in b.column(len(carry)):
+                found, values = terms(t.as_py())
+                seen[found] += 1
+                seen[TERMS] += len(found) > 0
+                places.append(found.astype(np.uint16).tobytes())
+                weights.append(values.astype(np.float32).tobytes())
+            columns = [*(b.column(k) for k in range(len(carry))), pa.array(places, pa.binary()), pa.array(weights, pa.binary()), pa.nulls(b.num_rows, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays(columns, [*carry, *names])
+        if kinds is not None:
+            columns = [*(pa.nulls(1, k) for k in kinds), pa.nulls(1, pa.binary()), pa.nulls(1, pa.binary()), pa.array([seen.tolist()], pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays(columns, [*carry, *names])
+
+    return named.mapInArrow(run, schema)
+
+
+def _bags(places, weights) -> list[tuple[np.ndarray, np.ndarray]]:
+    return [(np.frombuffer(p, np.uint16).astype(np.int64), np.frombuffer(w, np.float32).astype(np.float64)) for p, w in zip(places, weights)]
+
+
+def fit(described: DataFrame, labels: DataFrame, label: str = "quality", fit_rows: int = 1500, id_column: str = "doc_id") -> Voters:
+    """Voters from a sample of ``labels`` rows with label 0 or 1; without any, all texts score 0.5.
+
+    ``described`` is a written ``describe`` with ``id_column`` among the carried columns.
+    """
+    places, weights, seen = described.columns[-3:]
     marks = labels.select(F.col(id_column).alias("__id"), F.col(label).cast("int").alias("__y")).where("__id is not null and __y in (0, 1)").distinct()
     counts = {r["__y"]: r["n"] for r in marks.groupBy("__y").agg(F.count(F.lit(1)).alias("n")).collect()}
     if not counts:
         return Voters(np.zeros((TERMS, 1)), np.zeros((0, 1)), np.zeros(0), 0.5)
     share = F.create_map(*[F.lit(x) for y, n in counts.items() for x in (y, min(1.0, fit_rows / n))])
     draw = F.pmod(F.xxhash64("__id", F.lit(11)), F.lit(1 << 31)) / float(1 << 31)
-    chosen = marks.where(draw < F.element_at(share, F.col("__y"))).limit(3 * fit_rows)
-    rows = docs.select(F.col(id_column).alias("__id"), F.col(text_column).alias("__t")).where("__t is not null")
-    sample = rows.join(F.broadcast(chosen), "__id").limit(3 * fit_rows).collect()  # at most 3 * fit_rows ids are sent out
-    sample = sorted((r["__id"], r["__y"], r["__t"]) for r in sample)
+    chosen = marks.where(draw < F.element_at(share, F.col("__y"))).orderBy(draw, "__id", "__y").limit(3 * fit_rows)
+    rows = described.where(F.col(places).isNotNull()).select(F.col(id_column).alias("__id"), F.col(places).alias("__p"), F.col(weights).alias("__w"))
+    sample = rows.join(F.broadcast(chosen), "__id").orderBy("__id", "__y", "__p", "__w").limit(3 * fit_rows).collect()  # at most 3 * fit_rows ids are sent out
     prior = counts.get(1, 0) / sum(counts.values())
     if not sample:
         return Voters(np.zeros((TERMS, 1)), np.zeros((0, 1)), np.zeros(0), prior)
-    return build([r[2] for r in sample], [r[1] for r in sample], prior)
+    tally = described.where(F.col(seen).isNotNull()).select(F.posexplode(seen).alias("k", "c")).groupBy("k").agg(F.sum("c").alias("c")).collect()
+    count = np.zeros(TERMS + 1, np.int64)
+    for r in tally:
+        count[r["k"]] = r["c"]
+    return build(_bags((r["__p"] for r in sample), (r["__w"] for r in sample)), [r["__y"] for r in sample], prior, count[:TERMS], int(count[TERMS]))
 
 
-def score(docs: DataFrame, voters: Voters, carry: list[str], text_column: str = "text") -> DataFrame:
-    """``carry`` columns with ``score`` (0 to 1) and ``predicted`` (1 from score 0.5 on).
+def score(described: DataFrame, voters: Voters, names: tuple[str, str] = ("score", "predicted")) -> DataFrame:
+    """The carried columns of ``described`` with ``score`` (0 to 1) and ``predicted`` (1 from score 0.5 on).
 
     Null texts, empty ones and texts without any known term get the share of label 1 among the
-    labelled rows. Rows stay as they are, repeated ones too.
+    labelled rows. Rows stay as they are, repeated ones too; carried columns with one of ``names`` give way.
     """
-    shared = docs.sparkSession.sparkContext.broadcast(vars(voters))
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*carry).schema) + ", score double, predicted int"
+    shared = described.sparkSession.sparkContext.broadcast(vars(voters))
+    places, weights, _ = described.columns[-3:]
+    carry = [c for c in described.columns[:-3] if c.lower() not in {x.lower() for x in names}]
+    rows = described.where(F.col(places).isNotNull()).select(*carry, places, weights)
+    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema[:-2]), f"`{names[0]}` double", f"`{names[1]}` int"])
 
     def run(batches):
-        own, terms = Voters(**shared.value), Terms()
+        own = Voters(**shared.value)
         for b in batches:
-            found = own.score(b.column(len(carry)).to_pylist(), terms)
+            found = own.score(_bags(*(b.column(k).to_pylist() for k in (len(carry), len(carry) + 1))))
             columns = [b.column(k) for k in range(len(carry))]
-            yield pa.RecordBatch.from_arrays([*columns, pa.array(found), pa.array((found >= 0.5).astype(np.int32))], [*carry, "score", "predicted"])
+            yield pa.RecordBatch.from_arrays([*columns, pa.array(found), pa.array((found >= 0.5).astype(np.int32))], [*carry, *names])
 
-    return docs.select(*carry, F.col(text_column).alias("__text")).mapInArrow(run, schema)
+    return rows.mapInArrow(run, schema)
 
 
 def score_documents(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """``(doc_id, held_out, score, predicted)`` of all documents, learned from labels not held out."""
     marked = docs.withColumn("held_out", held_out("doc_id", 3, 1))
-    voters = fit(docs, labels.where(~held_out("doc_id", 3, 1)))
-    return score(marked, voters, ["doc_id", "held_out"])
+    described = Scratch(docs.sparkSession, "terms").write(describe(marked, ["doc_id", "held_out"]), "vectors")
+    return score(described, fit(described, labels.where(~held_out("doc_id", 3, 1))))
