@@ -32,6 +32,8 @@ from ballgraph.plans.state import Scratch
 
 COSINE, RECALL, BLOCK, SAMPLE = 0.9, 0.96, 512, 4096
 LEAST_PIVOTS, MOST_PIVOTS = 512, 8192
+#: Lists up to this length are verified many at a time.
+SMALL = 48
 #: Components that the sample holds in all (16 MB), however wide the vectors are.
 MOST_SAMPLED = 1 << 21
 #: Ranks that are tried in the fit, and how close pivots may be: the next value is tried when too few are found.
@@ -234,6 +236,29 @@ def _links_of(key: int, left, right, cosine: float):
     return [(ids, near @ other_copies), (other_ids, copies @ near)], [(every[a], every[b]) for a, b in _forest(whole)]
 
 
+def _small_links(rows: pa.RecordBatch, group: np.ndarray, cosine: float, kind, width: int):
+    """Links inside many short lists at once (``group`` numbers them, ascending): places a, b of the linked rows."""
+    x = _units(_unpacked(rows.column("vector"), kind, width).astype(np.float64))[1]
+    a, b = [], []
+    for step in range(1, SMALL):
+        one = np.nonzero(group[step:] == group[:-step])[0]
+        if not len(one):
+            break
+        for at in range(0, len(one), 1 << 15):
+            p = one[at : at + (1 << 15)]
+            p = p[np.einsum("ij,ij->i", x[p], x[p + step]) >= cosine]
+            a.append(p)
+            b.append(p + step)
+    a, b = (np.concatenate(v) if v else np.zeros(0, np.int64) for v in (a, b))
+    keys, here = rows.column("keys").flatten().to_numpy().reshape(rows.num_rows, -1), rows.column("key").to_numpy()
+    first = np.ones(len(a), bool)
+    for at in range(0, len(a), 4096):
+        p, q = a[at : at + 4096], b[at : at + 4096]
+        earlier = np.where(keys[p] < here[p, None], keys[p], -1)
+        first[at : at + 4096] = ~(earlier[:, :, None] == keys[q][:, None, :]).any(axis=(1, 2))
+    return a[first], b[first]
+
+
 def _verify(cosine: float, kind, width: int):
     """Sorted units (key, i, j, side, id, copies, vector, keys) -> rows (src, dst or null, n)."""
 
@@ -254,38 +279,54 @@ def _verify(cosine: float, kind, width: int):
         left, right = part(rows, side == 0), part(rows, side == 1)
         return _links_of(key, left, right, cosine) if left and right else ([], [])
 
-    def rows_of(tables):
-        src, dst, n = [], [], []
-        for rows in tables:
-            counts, edges = unit(rows)
-            for ids, found in counts:
-                some = np.nonzero(found)[0]
-                src += ids[some].tolist()
-                dst += [None] * len(some)
-                n += found[some].tolist()
-            src += [int(a) for a, _ in edges]
-            dst += [int(b) for _, b in edges]
-            n += [0] * len(edges)
-        return pa.RecordBatch.from_arrays([pa.array(src, pa.int64()), pa.array(dst, pa.int64()), pa.array(n, pa.int64())], ["src", "dst", "n"])
+    def out(src: list[np.ndarray], found: list[np.ndarray], ends: list[tuple[np.ndarray, np.ndarray]]):
+        """Rows of links counted (null ``dst``), then edges."""
+        ids, n = (np.concatenate(v).astype(np.int64) if v else np.zeros(0, np.int64) for v in (src, found))
+        a, b = (np.concatenate(v).astype(np.int64) if v else np.zeros(0, np.int64) for v in ([e[0] for e in ends], [e[1] for e in ends]))
+        ids, n = ids[n > 0], n[n > 0]
+        dst = pa.array(np.concatenate([np.zeros(len(ids), np.int64), b]), mask=np.arange(len(ids) + len(a)) < len(ids))
+        return pa.RecordBatch.from_arrays([pa.array(np.concatenate([ids, a])), dst, pa.array(np.concatenate([n, np.zeros(len(a), np.int64)]))], ["src", "dst", "n"])
+
+    def large(pieces: list[pa.RecordBatch]):
+        counts, edges = unit(pa.Table.from_batches(pieces))
+        pairs = [np.array(edges, np.int64).reshape(-1, 2).T] if edges else []
+        return out([c[0] for c in counts], [c[1] for c in counts], [(p[0], p[1]) for p in pairs])
+
+    def small(rows: pa.RecordBatch, group: np.ndarray):
+        a, b = _small_links(rows, group, cosine, kind, width)
+        ids, copies = (rows.column(c).to_numpy() for c in ("id", "copies"))
+        n = np.bincount(a, copies[b], rows.num_rows) + np.bincount(b, copies[a], rows.num_rows)
+        return out([ids], [n], [(ids[a], ids[b])])
 
     def run(batches):
-        held: list[pa.RecordBatch] = []
+        held: list[pa.RecordBatch] = []  # what is there of the last unit
         for b in batches:
             if not b.num_rows:
                 continue
             marks = [b.column(c).to_numpy() for c in ("key", "i", "j")]
-            cuts = np.nonzero(np.any([m[1:] != m[:-1] for m in marks], axis=0))[0] + 1
             same = held and all(held[-1].column(c)[-1].as_py() == m[0] for c, m in zip(("key", "i", "j"), marks))
-            ends = [0, *cuts.tolist(), b.num_rows]
-            pieces = [b.slice(a, z - a) for a, z in zip(ends[:-1], ends[1:])]
-            groups = [[*held, pieces[0]]] if same else ([held] if held else []) + [[pieces[0]]]
-            groups += [[p] for p in pieces[1:]]
-            held = groups.pop()
-            ready = [pa.Table.from_batches(g) for g in groups if sum(p.num_rows for p in g) > 1]
-            if ready:
-                yield rows_of(ready)
+            starts = np.concatenate([[0], np.nonzero(np.any([m[1:] != m[:-1] for m in marks], axis=0))[0] + 1])
+            sizes = np.diff(np.append(starts, b.num_rows))
+            if held and not same:
+                if sum(p.num_rows for p in held) > 1:
+                    yield large(held)
+                held = []
+            if same and len(starts) > 1:
+                yield large([*held, b.slice(0, int(sizes[0]))])
+                held = []
+            inner = np.arange(len(starts))[(1 if same else 0) : -1]  # units that lie in this batch whole
+            short = inner[(sizes[inner] > 1) & (sizes[inner] <= SMALL) & (marks[1][starts[inner]] == marks[2][starts[inner]])]
+            if len(short):
+                places = np.repeat(starts[short] - (np.cumsum(sizes[short]) - sizes[short]), sizes[short]) + np.arange(sizes[short].sum())
+                yield small(b.take(pa.array(places)), np.repeat(np.arange(len(short)), sizes[short]))
+            for k in np.setdiff1d(inner[sizes[inner] > 1], short):
+                yield large([b.slice(int(starts[k]), int(sizes[k]))])
+            if len(starts) > 1 or not same:
+                held = [b.slice(int(starts[-1]), int(sizes[-1]))]
+            else:
+                held.append(b)
         if sum(p.num_rows for p in held) > 1:
-            yield rows_of([pa.Table.from_batches(held)])
+            yield large(held)
 
     return run
 
