@@ -12,11 +12,14 @@ from __future__ import annotations
 import atexit
 import tempfile
 import uuid
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 CHECKPOINT_CONF = "spark.checkpoint.dir"
+#: A setting of a session at run time: shuffle files of an execution go at its end, not when the driver collects garbage.
+CLEANUP_CONF = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -39,6 +42,20 @@ def remove(spark: SparkSession, path: str) -> None:
     where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
+@contextmanager
+def shuffle_files_dropped(spark: SparkSession):
+    """Executions begun inside drop their shuffle files when they end, where Spark can; later plans read what they wrote."""
+    before = spark.conf.get(CLEANUP_CONF, None)
+    if before is None:  # a Spark without the setting
+        yield
+        return
+    spark.conf.set(CLEANUP_CONF, "true")
+    try:
+        yield
+    finally:
+        spark.conf.set(CLEANUP_CONF, before)
+
+
 class Scratch:
     """A folder of written intermediate tables, with each table's row counts observed on write."""
 
@@ -56,7 +73,8 @@ class Scratch:
         out = df.observe(seen, *[c.alias(k) for k, c in counts.items()])
         if partitions:
             out = out.coalesce(partitions)
-        out.write.mode("overwrite").parquet(path)
+        with shuffle_files_dropped(self.spark):
+            out.write.mode("overwrite").parquet(path)
         self.observed = {k: (v or 0) for k, v in seen.get.items()}
         return self.spark.read.schema(df.schema).parquet(path)
 
