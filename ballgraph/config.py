@@ -16,7 +16,7 @@ class RunConfig:
     schedule: str = "chunk"
     policy: str = "smallest"  # of claimants under tie any: smallest | arbitrary
     pull_threshold: float = 0.20
-    edge_mode: str = "deferred"  # deferred | inline
+    edge_mode: str = "inline"  # inline: edges judged in the rounds | deferred: by a pass over all arcs at the end
     dedup: bool = True
     drop_singletons: bool = True
     renumber: bool = False
@@ -25,7 +25,7 @@ class RunConfig:
     local_rows: int = 1 << 20  # counted vertices and arcs (16 bytes each) up to which the levels left run in one task; 0: never
     broadcast_rows: int = 1_000_000
     hub_salt: int = 1
-    collect_metrics: bool = False  # arcs inspected by round, one more pass over the edges
+    compact_vertices: int = 1_000_000  # arcs of done vertices are left out of further rounds once half of more vertices than this are done; -1: never
     allow_large_beta: bool = False
 
     def __post_init__(self):

@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ballgraph.config import RunConfig
-from ballgraph.operators.decompose import Decomposition, decompose, exact_shift, filter_edges, inline_edges
+from ballgraph.operators.decompose import Decomposition, decompose, exact_shift, filter_edges
 from ballgraph.operators.schedules import exact_rank, start_times
 from ballgraph.operators.tail import finish
 from ballgraph.plans.graph import Graph, settle
@@ -43,13 +43,19 @@ def grow_exact(g: Graph, cfg: RunConfig, level: int) -> Decomposition:
     return Decomposition(found.select("id", "center", F.lit(0).cast("long").alias("frac"), F.floor(F.col("arrival") / 1_000_000).cast("int").alias("claim_round")))
 
 
-def contract(g: Graph, claims: DataFrame, dedup: bool = True, edge_mode: str = "deferred") -> DataFrame:
+def contract(g: Graph, claims: DataFrame, dedup: bool = True) -> DataFrame:
     """``(src, dst)`` arcs between centers of different balls; one for each pair unless ``dedup`` is off."""
-    inter = inline_edges(g, claims) if edge_mode == "inline" else filter_edges(g.edges, claims)
-    out = inter.select(F.col("c_src").alias("src"), F.col("c_dst").alias("dst"))
+    out = filter_edges(g.edges, claims).select(F.col("c_src").alias("src"), F.col("c_dst").alias("dst"))
     return out.distinct() if dedup else out
 
 
+def contracted(g: Graph, found: Decomposition) -> DataFrame:
+    """``(src, dst, copies)`` between centers: what the rounds have judged, or else a pass over all arcs."""
+    if found.kept is not None:
+        return found.kept
+    return contract(g, found.claims, dedup=False).groupBy("src", "dst").agg(F.count(F.lit(1)).alias("copies"))
+
+
 def renumber_dense(ids: DataFrame) -> DataFrame:
     """``(id, next_id)`` with next ids 0..k-1 in the order of ids."""
     return exact_rank(ids.select("id"), ["id"]).select("id", (F.col("rank") - 1).alias("next_id"))
@@ -100,7 +106,7 @@ def contract_loop(g: Graph, cfg: RunConfig = RunConfig(), decomposer: Decomposer
         began = time.perf_counter()
         claims = scratch.write(found.claims.select("id", "center", "claim_round"), f"claims{level}", parts=F.count_if(F.col("id") == F.col("center")))
         parts = scratch.observed["parts"]
-        inter = contract(now, claims, dedup=False, edge_mode=cfg.edge_mode)
+        inter = contracted(now, found)
         label_map = claims.select("id", F.col("center").alias("label"))
         if cfg.renumber:
             dense = scratch.write(renumber_dense(claims.select(F.col("center").alias("id")).distinct()), f"dense{level}")
@@ -108,13 +114,11 @@ def contract_loop(g: Graph, cfg: RunConfig = RunConfig(), decomposer: Decomposer
             label_map = label_map.join(names, "label").select("id", F.col("next_id").alias("label"))
             for end in ("src", "dst"):
                 inter = inter.join(dense.withColumnsRenamed({"id": end, "next_id": f"{end}_"}), end).drop(end).withColumnRenamed(f"{end}_", end)
-            inter = inter.select("src", "dst")
         maps.append(label_map)
-        inter_counted = inter.groupBy("src", "dst").agg(F.count(F.lit(1)).alias("copies"))
-        if cfg.dedup:
-            kept = scratch.write(inter_counted, f"edges{level + 1}", rows=F.count(F.lit(1)), inter=F.sum("copies")).select("src", "dst")
-        else:
-            kept = scratch.write(inter, f"edges{level + 1}", rows=F.count(F.lit(1)), inter=F.count(F.lit(1)))
+        if not cfg.dedup:
+            inter = inter.select("src", "dst", F.lit(1).cast("long").alias("copies"), F.explode(F.sequence(F.lit(1).cast("long"), F.col("copies")))).drop("col")
+        together = inter.select("src", "dst", "copies").hint("rebalance", "src").sortWithinPartitions("src", "dst")
+        kept = scratch.write(together, f"edges{level + 1}", rows=F.count(F.lit(1)), inter=F.sum("copies")).select("src", "dst")
         counts = scratch.observed
         drop = cfg.drop_singletons and not cfg.renumber  # dense names of two levels must not meet
         nxt = kept.select(F.col("src").alias("id")).distinct() if drop else label_map.select(F.col("label").alias("id")).distinct()

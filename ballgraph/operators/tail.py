@@ -67,6 +67,7 @@ def _grow(offsets: np.ndarray, targets: np.ndarray, start: np.ndarray, frac: np.
     frontier, done, t, at = np.empty(0, np.int64), 0, int(due[0]), 0
     while True:
         pull = cfg.direction == "hybrid" and len(frontier) > cfg.pull_threshold * n
+        inspected = int(degree[center < 0].sum() if pull else degree[frontier].sum())
         fan = degree[frontier]
         arcs = np.repeat(offsets[frontier] - (np.cumsum(fan) - fan), fan) + np.arange(fan.sum())
         reached, by = targets[arcs], np.repeat(center[frontier], fan)
@@ -80,7 +81,8 @@ def _grow(offsets: np.ndarray, targets: np.ndarray, start: np.ndarray, frac: np.
         new, first, claims = np.unique(vertex[sort], return_index=True, return_counts=True)
         center[new] = claimant[sort][first]
         done += len(new)
-        inspected = int(degree[new].sum()) if cfg.collect_metrics else 0
+        if done >= n and cfg.edge_mode == "inline":  # the last frontier's arcs are judged
+            inspected += int(degree[new].sum())
         rounds.append((level, t, len(new), inspected, int((claims > 1).sum()), int((center[new] != new).sum()), int(pull)))
         if done >= n:
             return center, rounds

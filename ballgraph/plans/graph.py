@@ -43,13 +43,16 @@ def normalize(pairs: DataFrame, vertices: DataFrame | None = None) -> Graph:
 
 
 def settle(g: Graph) -> Graph:
-    """``g`` written once and read back. Methods that go over the edges in rounds should be given a settled graph."""
+    """``g`` written once and read back, the arcs of a vertex side by side. Methods that go over the edges in rounds should be given a settled graph.
+
+    The arcs are rebalanced by source, which splits hubs that would make a partition too large.
+    """
     from ballgraph.plans.state import Scratch
 
     scratch = Scratch(g.vertices.sparkSession, "graph")
     vertices = scratch.write(g.vertices, "vertices")
     n = scratch.observed["rows"]
-    edges = scratch.write(g.edges, "edges")
+    edges = scratch.write(g.edges.hint("rebalance", "src").sortWithinPartitions("src", "dst"), "edges")
     return Graph(vertices, edges, (n, scratch.observed["rows"]))
 
 

@@ -71,6 +71,16 @@ def _level(graph: str, cfg: RunConfig, use) -> Query:
     return query
 
 
+def _judged(graph: str, cfg: RunConfig, columns: tuple[str, ...] = ("src", "dst")) -> Query:
+    """Arcs between balls as the rounds judge them."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        g = build(graph, spark, sf_dir)
+        return decompose(g, schedules.start_times(g.vertices, cfg, 0), cfg).kept.select(*columns)
+
+    return query
+
+
 def _claims(g, claims, starts) -> DataFrame:
     return claims.select("id", "center", "claim_round")
 
@@ -97,7 +107,7 @@ register("decomp_min_session_chain", _level("session_chain", VARIANTS["min"], _c
 for graph in ("grid3", "session_chain"):
     cfg = VARIANTS["any"]
     register(f"contract_level1_{graph}", _level(graph, cfg, lambda g, c, s: contract(g, c)), oracles.claims_sql(graph, "any", 0.4, CONTRACTED))
-    register(f"contract_inline_{graph}", _level(graph, cfg, lambda g, c, s: contract(g, c, edge_mode="inline")), oracles.claims_sql(graph, "any", 0.4, CONTRACTED))
+    register(f"contract_inline_{graph}", _judged(graph, cfg), oracles.claims_sql(graph, "any", 0.4, CONTRACTED))
     register(f"dup_edges_removed_{graph}", _level(graph, cfg, _duplicates), oracles.claims_sql(graph, "any", 0.4, DUPLICATES))
 for variant in ("min", "any"):
     for graph in ("grid3", "session_chain"):

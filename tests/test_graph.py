@@ -11,10 +11,10 @@ from ballgraph import queries
 from ballgraph.config import RunConfig
 from ballgraph.operators import baselines, measures, schedules, traverse
 from ballgraph.operators.contract import canonicalize, compose_labels, connected_components, contract, contract_loop, grow_exact, renumber_dense
-from ballgraph.operators.decompose import decompose, exact_shift, filter_edges, inline_edges
+from ballgraph.operators.decompose import decompose, exact_shift, filter_edges
 from ballgraph.operators.hooking import hook_and_shrink
 from ballgraph.plans import oracles
-from ballgraph.plans.graph import Graph, adjacency, index_vertices, normalize, shuffle_labels, subgraph
+from ballgraph.plans.graph import Graph, adjacency, index_vertices, normalize, settle, shuffle_labels, subgraph
 from ballgraph.sources import graphs, tables
 
 FAST = RunConfig(beta=0.4)
@@ -60,7 +60,8 @@ def test_worked_example_rounds_and_contraction(spark, tie):
     found = decompose(g, s, RunConfig(beta=0.4, tie=tie))
     assert claims(found) == {0: (0, 0), 1: (0, 1), 2: (0, 2), 4: (4, 1), 3: (4, 2), 5: (4, 2), 6: (6, 1), 7: (6, 2)}
     inter = {(r["src"], r["dst"]) for r in filter_edges(g.edges, found.claims).collect()}
-    assert inter == {(2, 3), (3, 2)} == {(r["src"], r["dst"]) for r in inline_edges(g, found.claims).collect()}
+    assert inter == {(2, 3), (3, 2)}
+    assert {tuple(r) for r in found.kept.select("src", "dst", "copies").collect()} == {(0, 4, 1), (4, 0, 1)}
     assert {(r["src"], r["dst"]) for r in contract(g, found.claims).collect()} == {(0, 4), (4, 0)}
 
 
@@ -147,9 +148,31 @@ def test_settings_are_checked(spark):
         baselines.forest_verified(g, 0)
 
 
+def balls_apart(inter):
+    return {tuple(r) for r in inter.groupBy("c_src", "c_dst").count().collect()}
+
+
+@pytest.mark.parametrize("options", [{}, {"tie": "min"}, {"direction": "hybrid"}, {"direction": "hybrid", "policy": "arbitrary"}, {"direction": "hybrid", "broadcast_rows": 0}])
+def test_edges_judged_in_the_rounds_are_those_of_a_pass_over_all(spark, small, options):
+    """Rounds that push, pull, and both, with arcs dropped on the way; a vertex that looks for any neighbour reads fewer arcs."""
+    g = settle(graphs.build("copurchase", spark, small))
+    cfg = RunConfig(beta=0.2, compact_vertices=0, **options)
+    found = decompose(g, schedules.start_times(g.vertices, cfg, 0), cfg)
+    inter, m_dir = filter_edges(g.edges, found.claims), g.counted[1]
+    assert balls_apart(inter) == {tuple(r) for r in found.kept.select("src", "dst", "copies").collect()}
+    pulled = any(r["mode"] == "pull" for r in found.rounds)
+    assert pulled == ("direction" in options)
+    inspected = sum(r["inspected"] for r in found.rounds)
+    assert inspected == m_dir if not pulled else inspected < (m_dir if options.get("policy") == "arbitrary" else 2 * m_dir)
+    near = g.edges.join(found.claims.select(F.col("id").alias("src"), F.col("center").alias("a"), F.col("claim_round").alias("t")), "src")
+    near = near.join(found.claims.select(F.col("id").alias("dst"), F.col("center").alias("b"), F.col("claim_round").alias("u")), "dst")
+    grown = found.claims.where("id <> center").select(F.col("id").alias("dst"))
+    assert near.where("a = b and u = t + 1").select("dst").distinct().exceptAll(grown).count() == 0 == grown.exceptAll(near.where("a = b and u = t + 1").select("dst").distinct()).count()
+
+
 def test_invariants_of_a_decomposition(spark, small):
     g = graphs.build("session_chain", spark, small)
-    cfg = RunConfig(beta=0.4, tie="min", collect_metrics=True)
+    cfg = RunConfig(beta=0.4, tie="min")
     s = schedules.start_times(g.vertices, cfg, 0)
     found = decompose(g, s, cfg)
     c = found.claims
@@ -162,8 +185,8 @@ def test_invariants_of_a_decomposition(spark, small):
     assert g.edges.join(a, "src").join(b, "dst").where("b > a + 1").count() == 0
     assert sum(r["inspected"] for r in found.rounds) == m_dir
     assert s.agg(F.max("start_round")).first()[0] <= math.log(n) / 0.4 + 1
-    inter, same = filter_edges(g.edges, c), inline_edges(g, c)
-    assert inter.select("src", "dst").exceptAll(same.select("src", "dst")).count() == 0 == same.select("src", "dst").exceptAll(inter.select("src", "dst")).count()
+    inter = filter_edges(g.edges, c)
+    assert balls_apart(inter) == {tuple(r) for r in found.kept.select("src", "dst", "copies").collect()}
     assert inter.join(inter.select(F.col("src").alias("dst"), F.col("dst").alias("src")), ["src", "dst"], "left_anti").count() == 0
 
 
@@ -189,8 +212,9 @@ def test_cut_share_stays_under_its_bound_on_average(spark, small):
 @pytest.mark.parametrize(
     "options",
     [
-        {"tie": "min", "collect_metrics": True},
-        {"direction": "hybrid", "collect_metrics": True, "schedule": "exponential"},
+        {"tie": "min"},
+        {"direction": "hybrid", "schedule": "exponential"},
+        {"edge_mode": "deferred"},
         {"dedup": False, "drop_singletons": False, "schedule": "literal"},
         {"renumber": True, "schedule": "chunk_exact"},
     ],
@@ -294,13 +318,13 @@ def test_exponential_moments(spark):
 
 def test_frontier_moves_and_edges_stay(spark, small):
     """The plan of a push round has no shuffle above the edge table."""
-    from ballgraph.operators.decompose import _push
+    from ballgraph.operators.decompose import _layers, _push
 
     g = graphs.build("copurchase", spark, small)
     fixed = Graph(g.vertices, g.edges.repartition(4, "src").persist())
     fixed.edges.count()
     frontier = spark.createDataFrame([(1, 1, 5)], "id long, center long, frac long")
-    plan = _push(fixed, frontier, 1, FAST)._jdf.queryExecution().executedPlan().toString()
+    plan = _push(fixed.edges, frontier, F.broadcast(_layers(frontier, frontier)), 1, FAST, True)._jdf.queryExecution().executedPlan().toString()
     fixed.edges.unpersist()
     assert "BroadcastHashJoin" in plan and "SortMergeJoin" not in plan
 
