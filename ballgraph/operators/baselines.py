@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -14,53 +15,69 @@ from ballgraph.operators.decompose import Decomposition
 from ballgraph.plans.graph import Graph
 from ballgraph.plans.state import Scratch
 
+#: Arcs that a forest kernel holds before it reduces them.
+HELD = 1 << 20
 
-class Forest:
-    """Union-find: the smaller root wins, paths are halved."""
 
-    def __init__(self):
-        self.parent: dict[int, int] = {}
+def forest_arcs(src: np.ndarray, dst: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Ids, the smallest id of each one's component, and places of the arcs of a spanning forest.
 
-    def root(self, v: int) -> int:
-        up = self.parent
-        p = up.setdefault(v, v)
-        while p != v:
-            up[v] = up[p]
-            v, p = p, up[p]
-        return v
-
-    def join(self, a: int, b: int) -> bool:
-        a, b = self.root(a), self.root(b)
-        if a == b:
-            return False
-        self.parent[max(a, b)] = min(a, b)
-        return True
-
-
-def _pairs(batch) -> zip:
-    return zip(batch.column(0).to_pylist(), batch.column(1).to_pylist())
+    Every root takes its smallest smaller neighbouring root by one arc, and trees are flattened by pointer
+    jumping, until no arc joins two trees: union-find a round at a time, over whole arrays.
+    """
+    ids, ends = np.unique(np.concatenate([src, dst]), return_inverse=True)
+    a, b = ends[: len(src)], ends[len(src) :]
+    up, live, picked = np.arange(len(ids)), np.arange(len(src)), []
+    while len(live):
+        x, y = up[a[live]], up[b[live]]
+        apart = x != y
+        live, high, low = live[apart], np.maximum(x, y)[apart], np.minimum(x, y)[apart]
+        if not len(live):
+            break
+        order = np.lexsort((low, high))
+        first = order[np.concatenate([[True], np.diff(high[order]) != 0])]
+        up[high[first]] = low[first]
+        picked.append(live[first])
+        while (up[up] != up).any():
+            up = up[up]
+    return ids, ids[up], np.concatenate(picked) if picked else np.zeros(0, np.int64)
+
+
+def _forest_of(batches):
+    """The arcs of a spanning forest of all batches, reduced as they come so that no more than a forest and ``HELD`` arcs are held."""
+    src, dst, more = np.zeros(0, np.int64), np.zeros(0, np.int64), []
+    for b in batches:
+        more.append((b.column(0).to_numpy(), b.column(1).to_numpy()))
+        if sum(len(x) for x, _ in more) >= HELD:
+            src, dst = (np.concatenate([old, *(m[k] for m in more)]) for k, old in enumerate((src, dst)))
+            keep, more = forest_arcs(src, dst)[2], []
+            src, dst = src[keep], dst[keep]
+    src, dst = (np.concatenate([old, *(m[k] for m in more)]) for k, old in enumerate((src, dst)))
+    keep = forest_arcs(src, dst)[2]
+    return src[keep], dst[keep]
 
 
 def _local_forest(batches):
-    forest, src, dst = Forest(), [], []
-    for b in batches:
-        for a, z in _pairs(b):
-            if forest.join(a, z):
-                src.append(a)
-                dst.append(z)
+    src, dst = _forest_of(batches)
     for at in range(0, len(src), 65536):
-        yield pa.RecordBatch.from_arrays([pa.array(src[at : at + 65536], pa.int64()), pa.array(dst[at : at + 65536], pa.int64())], ["src", "dst"])
+        yield pa.RecordBatch.from_arrays([pa.array(src[at : at + 65536]), pa.array(dst[at : at + 65536])], ["src", "dst"])
 
 
 def _local_labels(batches):
-    forest = Forest()
-    for b in batches:
-        for a, z in _pairs(b):
-            forest.join(a, z)
-    ids = list(forest.parent)
+    ids, labels, _ = forest_arcs(*_forest_of(batches))
     for at in range(0, len(ids), 65536):
-        part = ids[at : at + 65536]
-        yield pa.RecordBatch.from_arrays([pa.array(part, pa.int64()), pa.array([forest.root(v) for v in part], pa.int64())], ["id", "component"])
+        yield pa.RecordBatch.from_arrays([pa.array(ids[at : at + 65536]), pa.array(labels[at : at + 65536])], ["id", "component"])
+
+
+def _merged_forest(table: pa.Table) -> pa.Table:
+    """The arcs ``(src, dst)`` of a spanning forest of one group's arcs."""
+    src, dst = table.column("src").to_numpy(), table.column("dst").to_numpy()
+    keep = forest_arcs(src, dst)[2]
+    return pa.table({"src": src[keep], "dst": dst[keep]})
+
+
+def _pairs(batch) -> zip:
+    return zip(batch.column(0).to_pylist(), batch.column(1).to_pylist())
 
 
 def _with_isolated(g: Graph, found: DataFrame) -> DataFrame:
@@ -72,20 +89,48 @@ def serial_forest(g: Graph) -> DataFrame:
     return _with_isolated(g, g.arcs.repartition(1).mapInArrow(_local_labels, "id long, component long"))
 
 
-def forest_locked(g: Graph, fan_in: int = 4, partitions: int | None = None) -> DataFrame:
-    """Union-find in every partition, forests merged ``fan_in`` at a time; a task owns the roots it changes."""
+def local_forests(g: Graph, partitions: int | None = None) -> DataFrame:
+    """Arcs of forests: one of every partition as it lies, then one of every group of roots.
+
+    The first step moves nothing and leaves at most a forest in each partition. The second deals what is left by
+    the larger end, so one task owns a root and decides alone what becomes of its arcs, and merges each group.
+    """
     p = partitions or max(2, int(g.vertices.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    arcs = g.arcs.repartition(p, "src").mapInArrow(_local_forest, "src long, dst long")
-    while p > fan_in:
-        p = -(-p // fan_in)
-        arcs = arcs.repartition(p).mapInArrow(_local_forest, "src long, dst long")
-    return _with_isolated(g, arcs.repartition(1).mapInArrow(_local_labels, "id long, component long"))
+    own = g.arcs.select("src", "dst").mapInArrow(_local_forest, "src long, dst long")
+    owner = F.pmod(F.xxhash64(F.greatest("src", "dst")), F.lit(p))
+    return own.withColumn("owner", owner).groupBy("owner").applyInArrow(_merged_forest, "src long, dst long")
+
 
+def forest_locked(g: Graph, partitions: int | None = None) -> DataFrame:
+    """Union-find in every partition, then among the owners of roots, round by round until no arc joins two trees.
 
-def spanning_forest(g: Graph, partitions: int = 8) -> DataFrame:
-    """The arcs ``(src, dst)`` of a spanning forest."""
-    arcs = g.arcs.repartition(partitions, "src").mapInArrow(_local_forest, "src long, dst long")
-    return arcs.repartition(1).mapInArrow(_local_forest, "src long, dst long")
+    In a round the task that owns a root hooks it to its smallest smaller neighbour, which no other task may
+    do; trees are flattened and arcs inside a tree go. No step gathers all arcs in one task.
+    """
+    from ballgraph.operators.hooking import hook_and_shrink
+
+    return _with_isolated(g, hook_and_shrink(local_forests(g, partitions)))
+
+
+def spanning_forest(g: Graph) -> DataFrame:
+    """The arcs ``(src, dst)`` of a spanning forest: local ones first, then the arcs by which roots hook, round by round."""
+    scratch = Scratch(g.vertices.sparkSession, "spanning")
+    live = local_forests(g).select(F.greatest("src", "dst").alias("hi"), F.least("src", "dst").alias("lo"), F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst"))
+    live, picked = scratch.write(live, "live0"), []
+    for k in range(64):
+        if not scratch.observed["rows"]:
+            break
+        hooks = live.groupBy(F.col("hi").alias("id")).agg(F.min(F.struct("lo", "src", "dst")).alias("h"))
+        hooks = scratch.write(hooks.select("id", F.col("h.lo").alias("parent"), "h.src", "h.dst"), f"hooks{k}")
+        picked.append(f"{scratch.root}/hooks{k}")
+        up = jump_to_roots(hooks.select("id", "parent"), scratch, f"jump{k}").select(F.col("id").alias("k"), "parent")
+        for end in ("hi", "lo"):
+            live = live.join(up.withColumnsRenamed({"k": end, "parent": f"{end}_"}), end, "left").withColumn(end, F.coalesce(f"{end}_", end)).drop(f"{end}_")
+        live = live.where("hi <> lo").select(F.greatest("hi", "lo").alias("hi"), F.least("hi", "lo").alias("lo"), "src", "dst")
+        live = scratch.write(live, f"live{k + 1}")
+    if not picked:
+        return live.select("src", "dst")
+    return live.sparkSession.read.schema("id long, parent long, src long, dst long").parquet(*picked).select("src", "dst")
 
 
 def label_forest(forest: DataFrame) -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import json
 import time
 from collections.abc import Callable
 from dataclasses import dataclass, field, replace
@@ -73,16 +74,28 @@ def canonicalize(labels: DataFrame) -> DataFrame:
     return labels.join(least, "label").select("id", "component")
 
 
-def contract_loop(g: Graph, cfg: RunConfig = RunConfig(), decomposer: Decomposer = grow_balls) -> Run:
+def contract_loop(g: Graph, cfg: RunConfig = RunConfig(), decomposer: Decomposer = grow_balls, at: str | None = None) -> Run:
     """Decompose, contract and go on with the contracted graph until it has no edge; then compose labels.
 
-    Levels of up to ``local_rows`` counted rows run in one task with the same results.
+    Levels of up to ``local_rows`` counted rows run in one task with the same results. With a folder ``at``
+    every finished level stays there, and a run of the same graph and settings that was broken off goes on
+    after the last one.
     """
-    scratch = Scratch(g.vertices.sparkSession, "levels")
+    spark = g.vertices.sparkSession
+    scratch = Scratch(spark, "levels", at)
     g = g if g.counted else settle(g)
     vertices, edges, (n, m) = g.vertices, g.edges, g.counted
     run, maps = Run(vertices.select("id", F.col("id").alias("component"))), []
     level = 0
+    while f"done{level}" in scratch.finished() if at else False:
+        record = json.loads(spark.read.schema("record string").parquet(f"{scratch.root}/done{level}").first()[0])
+        run.levels.append(record["level"])
+        run.rounds += record["rounds"]
+        maps.append(spark.read.schema("id long, label long").parquet(f"{scratch.root}/map{level}"))
+        level += 1
+        vertices = spark.read.schema("id long").parquet(f"{scratch.root}/vertices{level}")
+        edges = spark.read.schema("src long, dst long, copies long").parquet(f"{scratch.root}/edges{level}").select("src", "dst")
+        n, m = record["n"], record["m"]
     while m:
         if level >= cfg.max_levels:
             raise RuntimeError(f"edges are left after {level} levels")
@@ -114,7 +127,7 @@ def contract_loop(g: Graph, cfg: RunConfig = RunConfig(), decomposer: Decomposer
             label_map = label_map.join(names, "label").select("id", F.col("next_id").alias("label"))
             for end in ("src", "dst"):
                 inter = inter.join(dense.withColumnsRenamed({"id": end, "next_id": f"{end}_"}), end).drop(end).withColumnRenamed(f"{end}_", end)
-        maps.append(label_map)
+        maps.append(scratch.write(label_map, f"map{level}") if at else label_map)
         if not cfg.dedup:
             inter = inter.select("src", "dst", F.lit(1).cast("long").alias("copies"), F.explode(F.sequence(F.lit(1).cast("long"), F.col("copies")))).drop("col")
         together = inter.select("src", "dst", "copies").hint("rebalance", "src").sortWithinPartitions("src", "dst")
@@ -126,6 +139,9 @@ def contract_loop(g: Graph, cfg: RunConfig = RunConfig(), decomposer: Decomposer
         run.levels.append({"level": level, "n": n, "m_dir": m, "inter_dir": counts["inter"], "kept_dir": counts["rows"], "rounds": len(found.rounds), "parts": parts, "singletons": parts - scratch.observed["rows"] if drop else 0})
         run.rounds += found.rounds
         vertices, n, edges, m = next_vertices, scratch.observed["rows"], kept, counts["rows"]
+        if at:
+            record = json.dumps({"level": run.levels[-1], "rounds": found.rounds, "n": n, "m": m})
+            scratch.write(spark.createDataFrame([(record,)], "record string").coalesce(1), f"done{level}")
         level += 1
         run.spend("contract", time.perf_counter() - began)
     if maps:

@@ -86,3 +86,35 @@ def phase_shares(seconds: dict[str, float]) -> dict[str, float]:
 
 def speedup(one: float, many: float) -> float:
     return one / many if many else float("inf")
+
+
+def speedup_vs_best_serial(serial: dict[str, float], parallel: dict[str, float]) -> float:
+    """Seconds of the fastest serial method over those of the fastest parallel one."""
+    return speedup(min(serial.values()), min(parallel.values()))
+
+
+def frontier_shares(claims: DataFrame, n: int) -> DataFrame:
+    """``(round, frontier, share)``: vertices claimed in each round, and their share of all, which decides between push and pull."""
+    sizes = claims.groupBy(F.col("claim_round").alias("round")).agg(F.count(F.lit(1)).alias("frontier"))
+    return sizes.withColumn("share", F.round(F.col("frontier") / F.lit(n), 6))
+
+
+def stage_costs(spark: SparkSession, first_stage: int = 0) -> dict[str, float]:
+    """Tasks, shuffled and spilled bytes of the finished stages from ``first_stage`` on, and the worst skew: longest task over the mean.
+
+    Spark's own store of stages answers, which keeps the last ``spark.ui.retainedStages`` of them.
+    """
+    gateway, store = spark.sparkContext._gateway, spark.sparkContext._jsc.sc().statusStore()
+    none = gateway.new_array(gateway.jvm.double, 0)
+    stages = [s for s in _listed(store.stageList(None, False, False, none, None)) if s.stageId() >= first_stage and s.numCompleteTasks()]
+    sums = {k: float(sum(getattr(s, f)() for s in stages)) for k, f in (("tasks", "numCompleteTasks"), ("shuffle_bytes", "shuffleWriteBytes"), ("memory_spilled", "memoryBytesSpilled"), ("disk_spilled", "diskBytesSpilled"))}
+    skew = 1.0
+    for s in stages:
+        runs = [t.taskMetrics().get().executorRunTime() for t in _listed(store.taskList(s.stageId(), s.attemptId(), 100_000)) if t.taskMetrics().isDefined()] if s.numCompleteTasks() > 1 else []
+        if sum(runs):
+            skew = max(skew, max(runs) * len(runs) / sum(runs))
+    return sums | {"stages": float(len(stages)), "skew": round(skew, 3)}
+
+
+def _listed(seq) -> list:
+    return [seq.apply(k) for k in range(seq.size())]

@@ -189,6 +189,44 @@ def _nulls(s: SparkSession, d: str) -> DataFrame:
     return customer(s, d).select("c_custkey", F.coalesce(c, F.lit(-1)).alias("k"), c.eqNullSafe(F.lit(None).cast("int")).alias("gone"), F.col("c_name").try_cast("int").alias("bad"))
 
 
+def session_gap_edges(e: DataFrame, seconds: int = 1800) -> DataFrame:
+    """``(src, dst)`` of events ``(event_id, user_id, t)`` of one user that are at most ``seconds`` apart, the smaller id first."""
+    left = e.select(F.col("event_id").alias("a"), "user_id", F.col("t").alias("low"), (F.col("t") + seconds + 1).alias("high"))
+    met = range_join(left, e.withColumnRenamed("event_id", "b"), ["user_id"], "low", "high", "t", 2 * seconds).where("a <> b")
+    return met.select(F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst")).distinct()
+
+
+def _gap(s: SparkSession, d: str) -> DataFrame:
+    return session_gap_edges(events(s, d).select("event_id", "user_id", _seconds("ts")))
+
+
+def _bitmap(s: SparkSession, d: str) -> DataFrame:
+    """How many ids each bitmap of 32,768 places holds, built by partial aggregates."""
+    ids = lineitem(s, d).select(F.col("l_orderkey").alias("id"))
+    maps = ids.groupBy(F.bitmap_bucket_number("id").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("id")).alias("m"))
+    return maps.select("bucket", F.bitmap_count("m").alias("ids"))
+
+
+def _buckets(s: SparkSession, d: str) -> DataFrame:
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    whole = w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return events(s, d).select("event_id", F.ntile(4).over(w).alias("quarter"), F.round(F.percent_rank().over(w), 6).alias("share"), F.nth_value("event_id", 2).over(whole).alias("second"))
+
+
+def hash_sample(df: DataFrame, key: str, percent: int) -> DataFrame:
+    """The rows whose key hashes into the first ``percent`` of 100 buckets: the same ones on any cluster."""
+    return df.where(F.conv(F.substring(F.md5(F.col(key).cast("string").cast("binary")), 1, 8), 16, 10).cast("long") % 100 < percent)
+
+
+def _sample(s: SparkSession, d: str) -> DataFrame:
+    return hash_sample(events(s, d).select("event_id"), "event_id", 10)
+
+
+def _urls(s: SparkSession, d: str) -> DataFrame:
+    u = F.col("url")
+    return load_table(s, d, "pages").select("page_id", F.try_parse_url(u, F.lit("HOST")).alias("host"), F.try_parse_url(u, F.lit("PATH")).alias("path"), F.try_parse_url(u, F.lit("QUERY")).alias("query"))
+
+
 def _recursive(s: SparkSession, d: str) -> DataFrame:
     """A recursive statement on a small table: nations reach the smaller ones of their region."""
     materialize(nation(s, d).select("n_nationkey", "n_regionkey"), "nation").createOrReplaceTempView("bg_nation")
@@ -241,5 +279,13 @@ QUERIES = {
     "fn_map": (_maps, f"SELECT l_returnflag AS flag, l_linestatus AS status, count(*)::BIGINT AS n FROM {_F} 1, 2"),
     "fn_json": (_json, "SELECT json_extract(props, '$.k')::INT AS k, json_extract_string(props, '$.k') AS t, count(*)::BIGINT AS n FROM events GROUP BY 1, 2"),
     "fn_null": (_nulls, "SELECT c_custkey, coalesce(nullif(c_nationkey, 3), -1)::INT AS k, nullif(c_nationkey, 3) IS NULL AS gone, TRY_CAST(c_name AS INT) AS bad FROM customer"),
+    "join_session_gap": (_gap, """SELECT DISTINCT a.event_id AS src, b.event_id AS dst FROM (SELECT event_id, user_id, epoch_us(ts) // 1000000 AS t FROM events) a
+      JOIN (SELECT event_id, user_id, epoch_us(ts) // 1000000 AS t FROM events) b ON a.user_id = b.user_id AND a.event_id < b.event_id AND abs(a.t - b.t) <= 1800"""),
+    "agg_bitmap": (_bitmap, "SELECT CASE WHEN l_orderkey > 0 THEN 1 + (l_orderkey - 1) // 32768 ELSE 0 END::BIGINT AS bucket, count(DISTINCT l_orderkey)::BIGINT AS ids FROM lineitem GROUP BY 1"),
+    "win_buckets": (_buckets, """SELECT event_id, ntile(4) OVER w::INT AS quarter, round(percent_rank() OVER w, 6) AS share,
+      nth_value(event_id, 2) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)"""),
+    "sample_hash": (_sample, "SELECT event_id FROM events WHERE ('0x' || substr(md5(event_id::VARCHAR), 1, 8))::BIGINT % 100 < 10"),
+    "fn_url": (_urls, """SELECT page_id, nullif(regexp_extract(url, '^[a-z]+://([^/?#:]+)', 1), '') AS host, regexp_extract(url, '^[a-z]+://[^/?#]+([^?#]*)', 1) AS path,
+      nullif(regexp_extract(url, '[?]([^#]*)', 1), '') AS query FROM pages"""),
     "sql_recursive": (_recursive, "SELECT n_nationkey AS a, min(n_nationkey) OVER (PARTITION BY n_regionkey) AS component FROM nation"),
 }

@@ -79,6 +79,12 @@ def subgraph(g: Graph, ids: DataFrame) -> Graph:
     return Graph(g.vertices.join(keep, "id", "left_semi"), edges.select("src", "dst"))
 
 
+def component_of(labels: DataFrame, ids: DataFrame) -> DataFrame:
+    """Rows of ``labels(id, component)`` in a component that holds one of ``ids(id)``."""
+    named = labels.join(ids.select("id").distinct(), "id", "left_semi").select("component").distinct()
+    return labels.join(named, "component", "left_semi").select("id", "component")
+
+
 def index_vertices(pairs: DataFrame, left: str, right: str) -> tuple[DataFrame, DataFrame]:
     """String or composite keys as ids: ``(ids(key, id), pairs(src, dst))``; the id is a 60-bit hash of the key."""
     from ballgraph.functions.draws import text_draw

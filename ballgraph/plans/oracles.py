@@ -13,14 +13,14 @@ def _random(k: int) -> tuple[str, str]:
 
 
 def _rmat(bits: str) -> tuple[str, str]:
-    q = "('0x' || substr(d, 2 * k + 1, 2))::INT"
+    q = "('0x' || substr(CASE WHEN k < 16 THEN d ELSE d2 END, 2 * (k % 16) + 1, 2))::INT"
     pairs = f"""SELECT sum(CASE WHEN q >= 154 THEN 1 << k ELSE 0 END)::BIGINT AS src,
       sum(CASE WHEN (q >= 128 AND q < 154) OR q >= 179 THEN 1 << k ELSE 0 END)::BIGINT AS dst
-    FROM (SELECT i, k, {q} AS q FROM (SELECT {_LINES} AS i, md5('m' || {_LINES}) AS d FROM lineitem), range(16) AS t(k) WHERE k < {bits}) GROUP BY i"""
+    FROM (SELECT i, k, {q} AS q FROM (SELECT {_LINES} AS i, md5('m' || {_LINES}) AS d, md5('mm' || {_LINES}) AS d2 FROM lineitem), range(32) AS t(k) WHERE k < {bits}) GROUP BY i"""
     return f"SELECT v AS id FROM range((1 << {bits})::BIGINT) AS t(v)", pairs
 
 
-_BITS = "(SELECT CASE WHEN count(*) >= 500000 THEN 16 WHEN count(*) >= 50000 THEN 14 ELSE 11 END FROM lineitem)"
+_BITS = "(SELECT (round(log2(count(*))) - 2)::INT FROM lineitem)"
 _SIDE = "(SELECT max(s) FROM range(1, 2000) AS t(s) WHERE s * s * s <= (SELECT count(*) FROM orders))"
 
 GRAPH_SQL: dict[str, tuple[str, str]] = {
@@ -102,17 +102,17 @@ def components_sql(name: str) -> str:
     return f"WITH RECURSIVE {graph_ctes(name)},\n{LABELS}\nSELECT id, component FROM lab"
 
 
-def starts_ctes(beta: float, seed: int = 7, rank: str = "hash", schedule: str = "chunk") -> str:
-    """``s(id, start_round, frac)`` of level 0, and ``n``."""
-    d = lambda kind: H.format(f"'{kind}:{seed}:0:' || id")
+def starts_ctes(beta: float, seed: int = 7, rank: str = "hash", schedule: str = "chunk", level: int = 0, tag: str = "") -> str:
+    """``s(id, start_round, frac)`` of a level over its vertices ``v``; ``tag`` ends all three names."""
+    d = lambda kind: H.format(f"'{kind}:{seed}:{level}:' || id")
     u = lambda kind: f"(({d(kind)})::DOUBLE + 1.0) / {float(1 << 60)!r}"
     if schedule == "exponential":
         return f"""sh AS MATERIALIZED (SELECT id, round(-ln({u('s')}) / {beta}::DOUBLE, 6) AS shift FROM v),
 mi AS MATERIALIZED (SELECT id, shift, round(((SELECT max(shift) FROM sh) - shift) * 1000000)::BIGINT AS micro FROM sh),
 s AS MATERIALIZED (SELECT id, shift, (micro // 1000000)::INT AS start_round, (micro % 1000000) * {1 << 40} + {d('f')} % {1 << 40} AS frac FROM mi)"""
-    r = f"row_number() OVER (ORDER BY {d('p')}, id)" if rank == "exact" else f"least(1 + floor({u('p')} * (SELECT count(*) FROM v))::BIGINT, (SELECT count(*) FROM v))"
-    return f"""rk AS MATERIALIZED (SELECT id, {r} AS rank FROM v),
-s AS MATERIALIZED (SELECT id, rank, floor(ln(rank::DOUBLE) / {beta}::DOUBLE)::INT AS start_round, {d('f')} AS frac FROM rk)"""
+    r = f"row_number() OVER (ORDER BY {d('p')}, id)" if rank == "exact" else f"least(1 + floor({u('p')} * (SELECT count(*) FROM v{tag}))::BIGINT, (SELECT count(*) FROM v{tag}))"
+    return f"""rk{tag} AS MATERIALIZED (SELECT id, {r} AS rank FROM v{tag}),
+s{tag} AS MATERIALIZED (SELECT id, rank, floor(ln(rank::DOUBLE) / {beta}::DOUBLE)::INT AS start_round, {d('f')} AS frac FROM rk{tag})"""
 
 
 def claims_cte(tie: str, name: str = "cl", edges: str = "e", starts: str = "s") -> str:
@@ -144,3 +144,18 @@ b(id, dist) USING KEY (id) AS (
   SELECT DISTINCT e.dst, b.dist + 1 FROM b JOIN e ON e.src = b.id WHERE NOT EXISTS (SELECT 1 FROM recurring.b AS r WHERE r.id = e.dst)
 )
 SELECT id, dist FROM b"""
+
+
+def levels_sql(name: str, tie: str, beta: float, levels: int) -> str:
+    """``(level, n, m_dir, inter_dir, kept_dir, parts)`` of the first levels that have an edge."""
+    ctes, rows = [graph_ctes(name)], []
+    for k in range(levels):
+        tag, e = (f"_{k}", f"e_{k}") if k else ("", "e")
+        ctes += [starts_ctes(beta, level=k, tag=tag), claims_cte(tie, f"cl{tag}", e, f"s{tag}")]
+        ctes.append(f"""i_{k} AS MATERIALIZED (SELECT a.center AS src, b.center AS dst FROM {e} AS x JOIN cl{tag} a ON a.id = x.src JOIN cl{tag} b ON b.id = x.dst WHERE a.center <> b.center),
+e_{k + 1} AS MATERIALIZED (SELECT DISTINCT src, dst FROM i_{k}),
+v_{k + 1} AS MATERIALIZED (SELECT DISTINCT src AS id FROM e_{k + 1})""")
+        rows.append(f"""SELECT {k} AS level, (SELECT count(*) FROM v{tag})::BIGINT AS n, (SELECT count(*) FROM {e})::BIGINT AS m_dir, (SELECT count(*) FROM i_{k})::BIGINT AS inter_dir,
+  (SELECT count(*) FROM e_{k + 1})::BIGINT AS kept_dir, (SELECT count(DISTINCT center) FROM cl{tag} WHERE id <> -1)::BIGINT AS parts""")
+    every = "\nUNION ALL ".join(rows)
+    return "WITH RECURSIVE " + ",\n".join(ctes) + f"\nSELECT * FROM ({every}) WHERE m_dir > 0"

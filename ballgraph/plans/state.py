@@ -57,13 +57,24 @@ def shuffle_files_dropped(spark: SparkSession):
 
 
 class Scratch:
-    """A folder of written intermediate tables, with each table's row counts observed on write."""
+    """A folder of written intermediate tables, with each table's row counts observed on write.
 
-    def __init__(self, spark: SparkSession, name: str):
+    The folder is a new one that goes with the session, or ``at``, which stays for a later session to go on from.
+    """
+
+    def __init__(self, spark: SparkSession, name: str, at: str | None = None):
         self.spark = spark
-        self.root = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+        self.root = at.rstrip("/") if at else f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
         self.observed: dict[str, int] = {}
-        atexit.register(self._close)
+        if not at:
+            atexit.register(self._close)
+
+    def finished(self) -> list[str]:
+        """Names of the tables whose writing has ended."""
+        jvm = self.spark.sparkContext._jvm
+        found = jvm.org.apache.hadoop.fs.Path(f"{self.root}/*/_SUCCESS")
+        marks = found.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).globStatus(found)
+        return [m.getPath().getParent().getName() for m in marks or []]
 
     def write(self, df: DataFrame, name: str, partitions: int | None = None, **measures) -> DataFrame:
         """Write ``df`` and read it back; ``measures`` are aggregate columns seen while writing."""

@@ -9,11 +9,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ballgraph.config import RunConfig
+from ballgraph.functions import surface
 from ballgraph.operators import baselines, measures, relational, schedules, traverse
-from ballgraph.operators.contract import component_sizes, connected_components, contract, contract_loop, grow_exact
+from ballgraph.operators.contract import component_sizes, connected_components, contract, contract_loop, count_components, grow_exact
 from ballgraph.operators.decompose import decompose, exact_shift
 from ballgraph.plans import oracles
-from ballgraph.plans.graph import Graph, settle
+from ballgraph.plans.graph import Graph, component_of, settle
+from ballgraph.plans.state import materialize
 from ballgraph.sources.graphs import build as lazy_graph
 from ballgraph.streaming import incremental
 
@@ -176,19 +178,40 @@ register(
 )
 
 
+#: Levels that are held against SQL; later ones have a handful of edges.
+LEVELS = 3
+
+
 def _edges_left(graph: str, cfg: RunConfig) -> Query:
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         run = contract_loop(build(graph, spark, sf_dir), cfg)
-        return measures.level_stats(spark, run).where("level = 0").select("level", "n", "m_dir", "inter_dir", "kept_dir", "parts")
+        return measures.level_stats(spark, run).where(F.col("level") < LEVELS).select("level", "n", "m_dir", "inter_dir", "kept_dir", "parts")
 
     return query
 
 
-for graph in ("grid3", "rmat"):
-    left = """SELECT 0 AS level, (SELECT count(*) FROM v)::BIGINT AS n, (SELECT count(*) FROM e)::BIGINT AS m_dir, count(*)::BIGINT AS inter_dir,
-    count(DISTINCT (a.center, b.center))::BIGINT AS kept_dir, (SELECT count(DISTINCT center) FROM cl WHERE id <> -1)::BIGINT AS parts
-    FROM e JOIN cl a ON a.id = e.src JOIN cl b ON b.id = e.dst WHERE a.center <> b.center"""
-    register(f"edges_left_{graph}", _edges_left(graph, VARIANTS["any"]), oracles.claims_sql(graph, "any", 0.4, left))
+for graph in ("grid3", "rmat", "random5", "session_chain"):
+    register(f"edges_left_{graph}", _edges_left(graph, VARIANTS["any"]), oracles.levels_sql(graph, "any", 0.4, LEVELS))
+register("edges_left_min_session_chain", _edges_left("session_chain", VARIANTS["min"]), oracles.levels_sql("session_chain", "min", 0.4, LEVELS))
+SHARES = "SELECT claim_round AS round, count(*)::BIGINT AS frontier, round(count(*) / (SELECT count(*) FROM v)::DOUBLE, 6) AS share FROM cl WHERE id <> -1 GROUP BY 1"
+BETWEEN = "SELECT a.center AS src, b.center AS dst, count(*)::BIGINT AS copies FROM e JOIN cl a ON a.id = e.src JOIN cl b ON b.id = e.dst WHERE a.center <> b.center GROUP BY 1, 2"
+for graph in ("random5", "rmat", "session_chain"):
+    register(f"frontier_share_{graph}", _level(graph, VARIANTS["any"], lambda g, c, s: measures.frontier_shares(c, g.counted[0])), oracles.claims_sql(graph, "any", 0.4, SHARES))
+for graph in ("grid3", "session_chain"):
+    register(f"level_map_{graph}", _level(graph, VARIANTS["any"], lambda g, c, s: c.select("id", F.col("center").alias("label"))), oracles.claims_sql(graph, "any", 0.4, "SELECT id, center AS label FROM cl WHERE id <> -1"))
+    register(f"inter_edges_{graph}", _judged(graph, VARIANTS["any"], ("src", "dst", "copies")), oracles.claims_sql(graph, "any", 0.4, BETWEEN))
+register("inter_edges_min_rmat", _judged("rmat", VARIANTS["min"], ("src", "dst", "copies")), oracles.claims_sql("rmat", "min", 0.4, BETWEEN))
+register("inter_edges_hybrid_rmat", _judged("rmat", VARIANTS["hybrid"], ("src", "dst", "copies")), oracles.claims_sql("rmat", "any", 0.4, BETWEEN))
+register(
+    "schedule_stats_random5",
+    lambda spark, sf_dir: schedules.schedule_stats(_starts("chunk", ["start_round"])(spark, sf_dir)),
+    _starts_sql("count(*)::BIGINT AS n, max(start_round) AS last_round, count(DISTINCT start_round)::BIGINT AS rounds"),
+)
+register(
+    "schedule_stats_exponential_random5",
+    lambda spark, sf_dir: schedules.schedule_stats(_starts("exponential", ["start_round"])(spark, sf_dir)),
+    _starts_sql("count(*)::BIGINT AS n, max(start_round) AS last_round, count(DISTINCT start_round)::BIGINT AS rounds", schedule="exponential"),
+)
 
 
 def _search(graph: str) -> Query:
@@ -236,3 +259,76 @@ register("cc_exact_shift_random1", lambda spark, sf_dir: contract_loop(build("ra
 for graph in MORE:
     register(f"cc_hybrid_{graph}", _components(graph, replace(VARIANTS["hybrid"], allow_large_beta=True)), oracles.components_sql(graph))
 register("cc_hybrid_embedding_nn", _components("embedding_nn", VARIANTS["hybrid"]))
+#: Every option with rounds as jobs on a graph of low diameter.
+SPREAD_OPTIONS = {
+    "deferred": RunConfig(beta=0.4, edge_mode="deferred", local_rows=0),
+    "nodedup": RunConfig(beta=0.4, dedup=False, local_rows=0),
+    "renumber": RunConfig(beta=0.4, renumber=True, local_rows=0),
+    "exponential": RunConfig(beta=0.4, schedule="exponential", local_rows=0),
+    "chunk_exact": RunConfig(beta=0.4, schedule="chunk_exact", local_rows=0),
+    "singletons": RunConfig(beta=0.4, drop_singletons=False, local_rows=0),
+    "compact": RunConfig(beta=0.4, compact_vertices=0, local_rows=0),
+    "first": RunConfig(beta=0.4, direction="hybrid", policy="arbitrary", local_rows=0),
+}
+for name, cfg in SPREAD_OPTIONS.items():
+    register(f"cc_spread_{name}_doc_lines", _components("doc_lines", cfg), oracles.components_sql("doc_lines"))
+register("cc_spread_first_copurchase", _components("copurchase", SPREAD_OPTIONS["first"]), oracles.components_sql("copurchase"))
+for beta in (0.05, 0.4):
+    register(f"cc_beta{round(100 * beta):02d}_random1", _components("random1", RunConfig(beta=beta)), oracles.components_sql("random1"))
+for graph in ("random5", "rmat_dense", "order_part", "geo", "session_chain", "doc_exact", "doc_benchmark", "page_href", "conversation_chain", "line"):
+    for variant in ("min", "any"):
+        register(f"cc_{variant}_{graph}", _components(graph, VARIANTS[variant]), oracles.components_sql(graph))
+MORE_BASELINES = {
+    "customer_order": ["serial_forest", "forest_locked", "forest_verified", "forest_reserved", "propagate", "hook_jump", "coin_flip", "bfs_serial"],
+    "random5": ["serial_forest", "forest_locked", "forest_reserved", "bfs_each", "bfs_then_propagate"],
+    "grid3": ["serial_forest", "forest_locked"],
+    "copurchase": ["serial_forest", "forest_locked", "bfs_then_propagate"],
+    "line": ["serial_forest", "forest_locked"],
+    "rmat": ["forest_reserved"],
+}
+for graph, names in MORE_BASELINES.items():
+    for method in names:
+        register(f"{method}_{graph}", lambda spark, sf_dir, m=method, g=graph: baselines.METHODS[m](build(g, spark, sf_dir)), oracles.components_sql(graph))
+
+
+def _some_components(spark: SparkSession, sf_dir: str) -> DataFrame:
+    labels = baselines.forest_locked(build("random1", spark, sf_dir))
+    return component_of(labels, spark.createDataFrame([(0,), (1,)], "id long"))
+
+
+def _returned_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return connected_components(settle(lazy_graph("order_part", spark, sf_dir, where="l_returnflag = 'R' and l_linestatus = 'F'")), cfg=VARIANTS["any"])
+
+
+def _renamed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return connected_components(settle(lazy_graph("random1", spark, sf_dir, renamed=3)), "forest_locked").groupBy("component").agg(F.count(F.lit(1)).alias("size")).groupBy("size").agg(F.count(F.lit(1)).alias("components"))
+
+
+def _forest_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Orders of each market segment, as arcs of both directions: half of them make the forest."""
+    tables = {t: spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in ("orders", "customer")}
+    arcs = tables["orders"].join(tables["customer"], F.col("o_custkey") == F.col("c_custkey")).select("c_mktsegment", (F.col("o_orderkey") * 2).alias("a"), (F.col("o_custkey") * 2 + 1).alias("z"))
+    both = arcs.select("c_mktsegment", F.col("a").alias("src"), F.col("z").alias("dst")).unionByName(arcs.select("c_mktsegment", F.col("z").alias("src"), F.col("a").alias("dst")))
+    return both.groupBy("c_mktsegment").agg(surface.forest_size()("src", "dst").alias("arcs"))
+
+
+def _table_function(spark: SparkSession, sf_dir: str) -> DataFrame:
+    surface.register_functions(spark)
+    materialize(build("geo", spark, sf_dir).edges).createOrReplaceTempView("bg_geo")
+    return spark.sql("SELECT id, component FROM components_of(TABLE(bg_geo) WITH SINGLE PARTITION)")
+
+
+def _view(spark: SparkSession, sf_dir: str) -> DataFrame:
+    materialize(build("geo", spark, sf_dir).edges).createOrReplaceTempView("bg_geo_edges")
+    surface.components_view(spark, "bg_geo_edges", "bg_geo_components", "forest_locked")
+    return spark.sql("SELECT component, count(*) AS size FROM bg_geo_components GROUP BY component")
+
+
+ENDS = oracles.components_sql("geo").replace("SELECT id, component FROM lab", "SELECT id, component FROM lab WHERE id IN (SELECT src FROM e)")
+register("component_of_random1", _some_components, oracles.components_sql("random1").replace("SELECT id, component FROM lab", "SELECT id, component FROM lab WHERE component IN (SELECT component FROM lab WHERE id IN (0, 1))"))
+register("cc_where_order_part", _returned_lines, oracles.components_sql("order_part").replace("FROM lineitem", "FROM lineitem WHERE l_returnflag = 'R' AND l_linestatus = 'F'"))
+register("cc_renamed_random1", _renamed, "SELECT size, count(*)::BIGINT AS components FROM (" + oracles.components_sql("random1").replace("SELECT id, component FROM lab", "SELECT component, count(*)::BIGINT AS size FROM lab GROUP BY component") + ") GROUP BY size")
+register("count_components_rmat", lambda spark, sf_dir: count_components(baselines.forest_locked(build("rmat", spark, sf_dir))), oracles.components_sql("rmat").replace("SELECT id, component FROM lab", "SELECT count(DISTINCT component)::BIGINT AS components FROM lab"))
+register("udaf_forest_size", _forest_sizes, "SELECT c_mktsegment, count(*)::BIGINT AS arcs FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")
+register("udtf_components_of_geo", _table_function, ENDS)
+register("sql_components_geo", _view, ENDS.replace("SELECT id, component FROM lab", "SELECT component, count(*)::BIGINT AS size FROM lab") + " GROUP BY component")

@@ -8,8 +8,10 @@ from pyspark.sql import functions as F
 from ballgraph.plans.graph import Graph
 
 
-def load_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+def load_table(spark: SparkSession, sf_dir: str, name: str, where: str | None = None) -> DataFrame:
+    """A table, or its rows that meet a condition, which Parquet gets as a pushed filter."""
+    table = spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    return table.where(where) if where else table
 
 
 def read_edges(spark: SparkSession, path: str, fmt: str = "csv", comment: str = "#", sep: str = "\t") -> DataFrame:
@@ -45,6 +47,11 @@ def write_labels(labels: DataFrame, path: str) -> None:
     labels.write.mode("overwrite").parquet(path)
 
 
+def write_runs(runs: DataFrame, path: str, fmt: str = "parquet") -> None:
+    """Rows of measures (``measures.RUNS``, ``LEVELS`` or ``ROUNDS``) added to those that ``path`` has, as parquet or json."""
+    runs.write.mode("append").format(fmt).save(path)
+
+
 def register_graph(spark: SparkSession, g: Graph, name: str) -> None:
     g.vertices.createOrReplaceTempView(f"{name}_vertices")
     g.edges.createOrReplaceTempView(f"{name}_edges")

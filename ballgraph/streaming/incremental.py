@@ -23,11 +23,16 @@ class IncrementalComponents:
 
     A batch is relabelled by the labels so far, which contracts it; what joins different components
     is small, is solved alone, and its labels are composed onto the others. Every batch writes a new
-    version named by its id, so a batch that is run again gives the same version.
+    version named by its id, so a batch that is run again gives the same version. With a folder ``at``
+    the versions outlive the session: the next one goes on from the last version that was finished.
     """
 
-    def __init__(self, spark: SparkSession):
-        self.scratch, self.labels, self.version = Scratch(spark, "incremental"), None, None
+    def __init__(self, spark: SparkSession, at: str | None = None):
+        self.scratch, self.labels, self.version = Scratch(spark, "incremental", at), None, None
+        done = [int(name.removeprefix("labels")) for name in self.scratch.finished() if name.startswith("labels")]
+        if done:
+            self.version = max(done)
+            self.labels = spark.read.schema("id long, component long").parquet(f"{self.scratch.root}/labels{self.version}")
 
     def update(self, edges: DataFrame, batch_id: int) -> None:
         if self.version is not None and batch_id <= self.version:
@@ -117,6 +122,38 @@ def last_events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _collected(spark, arcs, "append")
 
 
+def stream_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Views and the clicks of the same user within an hour after: two streams, each with a watermark."""
+    views = event_stream(spark, sf_dir).where("event_type = 'view'").select(F.col("event_id").alias("view"), "user_id", F.col("ts").alias("v_ts")).withWatermark("v_ts", "2 days")
+    clicks = event_stream(spark, sf_dir).where("event_type = 'click'").select(F.col("event_id").alias("click"), F.col("user_id").alias("u"), F.col("ts").alias("c_ts")).withWatermark("c_ts", "2 days")
+    met = views.join(clicks, F.expr("user_id = u AND c_ts >= v_ts AND c_ts <= v_ts + INTERVAL 1 HOUR"))
+    return _collected(spark, met.select("view", "click"), "append")
+
+
+def late_events(spark: SparkSession, sf_dir: str, days: int = 5) -> DataFrame:
+    """A replay with the later half of the events first: how many get in, and how many come too late for the watermark."""
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", "ts")
+    half = events.agg(F.expr("timestampadd(MICROSECOND, timestampdiff(MICROSECOND, min(ts), max(ts)) div 2, min(ts))").alias("h"))
+    marked = events.crossJoin(F.broadcast(half)).withColumn("early", F.col("ts") < F.col("h")).drop("h")
+    scratch = Scratch(spark, "replay")
+    scratch.write(marked.where("not early").drop("early"), "in/part=0")
+    rows = spark.readStream.schema("event_id long, ts timestamp, part int").option("recursiveFileLookup", "true").parquet(f"{scratch.root}/in")
+    seen = rows.select("event_id", "ts").withWatermark("ts", f"{days} days").dropDuplicatesWithinWatermark(["event_id"])
+    counts = {"kept": 0, "late": 0}
+
+    def keep(batch: DataFrame, batch_id: int) -> None:
+        counts["kept"] += batch.count()
+
+    where = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    for part in (0, 1):  # the second run goes on from the first one's checkpoint
+        if part:
+            scratch.write(marked.where("early").drop("early"), "in/part=1")
+        query = seen.writeStream.foreachBatch(keep).trigger(availableNow=True).option("checkpointLocation", where).start()
+        query.awaitTermination()
+        counts["late"] += sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
+    return spark.createDataFrame([(counts["kept"], counts["late"])], "kept long, late long")
+
+
 _KIND = "('0x' || substr(md5(event_type || ':' || strftime(ts, '%Y-%m-%d')), 1, 14))::BIGINT * 2 + 1"
 _ORACLE = f"""WITH RECURSIVE p AS MATERIALIZED (SELECT DISTINCT user_id * 2 AS src, {_KIND} AS dst FROM events),
 e AS MATERIALIZED (SELECT src, dst FROM p UNION SELECT dst, src FROM p),
@@ -132,5 +169,9 @@ QUERIES = {
       b AS (SELECT *, sum(s) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS k FROM a) SELECT user_id, min(ts) AS start, count(*)::BIGINT AS n FROM b GROUP BY user_id, k"""),
     "stream_dedup": (dedup, "SELECT event_id, user_id FROM events"),
     "stream_static_join": (static_join, "SELECT c_mktsegment, count(*)::BIGINT AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1"),
+    "stream_stream_join": (stream_join, """SELECT v.event_id AS view, c.event_id AS click FROM events v JOIN events c ON v.user_id = c.user_id AND v.event_type = 'view' AND c.event_type = 'click'
+      AND c.ts >= v.ts AND c.ts <= v.ts + INTERVAL 1 HOUR"""),
+    "stream_late_dropped": (late_events, """WITH b AS (SELECT min(ts) AS lo, max(ts) AS hi FROM events), h AS (SELECT lo + to_microseconds((epoch_us(hi) - epoch_us(lo)) // 2) AS h, hi FROM b)
+      SELECT count(*) FILTER (WHERE NOT late)::BIGINT AS kept, count(*) FILTER (WHERE late)::BIGINT AS late FROM (SELECT ts < h AND ts < hi - INTERVAL 5 DAY AS late FROM events, h)"""),
     "stream_last_event": (last_events, "SELECT event_id AS src, later AS dst FROM (SELECT event_id, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS later FROM events) WHERE later IS NOT NULL"),
 }
