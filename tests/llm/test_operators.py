@@ -424,3 +424,75 @@ def test_chat_round_trip(spark):
 @pytest.mark.parametrize("run", [simhash.near_duplicates, line_dedup.dedup_lines, suffix_dedup.repeated_documents, packing.best_fit, language.predict_documents])
 def test_empty_tables(spark, docs, run):
     assert run(docs.where("false")).count() == 0
+
+
+def test_decontamination_finds_each_kind_of_edit_at_the_limit():
+    rng = np.random.default_rng(21)
+    items = [(k, " ".join(f"w{x}" for x in rng.integers(0, 900, int(rng.integers(15, 60))))) for k in range(60)] + [(99, " ".join(f"a{x}" for x in rng.integers(0, 9000, 6000)))]
+    index = decontaminate.build(items)
+    assert 0 < index.repeats <= decontaminate.MOST_REPEATS
+    for kind in ("substitute", "delete", "insert"):
+        texts = []
+        for k in range(300):
+            words = items[k % 60][1].split()
+            for _ in range(decontaminate.allowed(len(words), 0.8)):
+                at = int(rng.integers(len(words)))
+                if kind == "substitute":
+                    words[at] = "zz"
+                elif kind == "delete":
+                    del words[at]
+                else:
+                    words.insert(at, "zz")
+            texts.append(" ".join([f"v{x}" for x in rng.integers(0, 900, 30)] + words + [f"v{x}" for x in rng.integers(0, 900, 60)]))
+        found = {(d, i) for d, i, *_ in decontaminate.find(index, texts, decontaminate.WordHashes())}
+        assert np.mean([(k, k % 60) in found for k in range(300)]) >= 0.95, kind
+    words = items[60][1].split()
+    for at in rng.integers(0, 6000, 1000):
+        words[at] = "q"
+    assert [x[:2] for x in decontaminate.find(index, ["x " * 50 + " ".join(words) + " y" * 50, "x y"], decontaminate.WordHashes())] == [(0, 60)]
+
+
+def test_revisits_with_times_far_out(spark):
+    rows = [(k, "http://a/x", 1000 + k, "response" if k % 2 else "revisit", {}) for k in range(60)] + [(1000, "http://a/x", 1 << 50, "revisit", None), (1001, "http://a/x", -(1 << 50), "response", {})]
+    df = spark.createDataFrame(rows, "record_id long, url string, ts long, kind string, headers map<string,string>")
+    got = {r["record_id"]: r["response_id"] for r in warc.resolve_revisits(df).collect()}
+    assert got == {k: (k - 1 if k else 1001) for k in range(0, 60, 2)} | {1000: 59}
+    assert warc.resolve_revisits(df.where("false")).count() == 0
+
+
+def test_embedding_links_in_a_narrow_cone_and_of_equal_vectors(spark):
+    rng = np.random.default_rng(31)
+    x = rng.normal(size=24) * 3 + rng.normal(size=(700, 24))
+    x = np.concatenate([x, np.repeat(x[:3], 50, axis=0)])
+    df = spark.createDataFrame([(k, v.tolist()) for k, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = {r["vec_id"]: r["n_links"] for r in embedding_dedup.near_vectors(df).collect()}
+    unit = x / np.linalg.norm(x, axis=1, keepdims=True)
+    want = (unit @ unit.T >= 0.9).sum(axis=1) - 1
+    assert all(got[k] <= want[k] + 1 for k in range(len(x)))
+    assert sum(got.values()) >= 0.9 * want.sum() > 0 and got[0] >= 50
+
+
+def test_columns_with_clashing_names(spark):
+    docs = spark.createDataFrame([(k, "the cat sat on the mat\nagain " * 3, "en", 1.5, "own", 7) for k in range(6)], "doc_id long, text string, lang string, score double, lang_pred string, copies int")
+    field = language.fit(docs)
+    labelled = language.label_languages(docs, field, names=("guess", "sure", "spans"))
+    assert {(r["score"], r["lang_pred"], r["guess"]) for r in labelled.collect()} == {(1.5, "own", "en")}
+    assert language.label_languages(docs, field).columns == ["doc_id", "lang", "copies", "lang_pred", "score"]
+    assert suffix_dedup.without_copies(docs).columns == docs.columns
+    assert {r["copies"] for r in suffix_dedup.without_copies(docs).collect()} == {7}
+    marks = language.Labeller(field)(["\u00b2 3 .", "a \u00b2"])
+    assert marks[0][0] is None and marks[1][0] == "en"
+
+
+def test_one_of_each_group_keeps_texts_that_share_an_id(spark):
+    rows = [(1, "alpha beta gamma delta"), (1, "one two three four five six"), (2, "Alpha beta gamma delta"), (None, "seven eight nine ten"), (1, "alpha beta gamma delta")]
+    got = simhash.one_of_each_group(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted((r["doc_id"] or 0, r["text"]) for r in got) == [(0, rows[3][1]), (1, rows[0][1]), (1, rows[1][1])]
+
+
+def test_empty_tables_of_the_other_operators(spark, docs):
+    none = docs.where("false")
+    labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
+    bench = spark.createDataFrame([(1, "some words of an item")], "item_id long, text string")
+    assert quality.score_documents(none, labels).count() == 0
+    assert decontaminate.contaminated(none, bench).count() == 0 == decontaminate.clean_documents(none, bench).count()
