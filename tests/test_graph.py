@@ -337,3 +337,41 @@ def test_long_conversations_stay_apart_and_whole(spark, tmp_path):
     assert sorted(r["count"] for r in sizes) == [2, 3, 3, 2500] and g.vertices.count() == 2508
     short = {r["id"] for r in g.vertices.where("id >= 0").collect()}
     assert {0, 999, 1000, 1002, 2000, 2006} <= short and len(short) == 1007
+
+
+def test_a_run_goes_on_after_its_last_finished_level(spark, small, tmp_path):
+    g = settle(graphs.build("doc_lines", spark, small))
+    cfg = RunConfig(beta=0.1, local_rows=0)
+    whole = contract_loop(g, cfg, at=str(tmp_path / "run"))
+    assert labels(whole.components) == labels(baselines.propagate(g))
+
+    def never(*_):
+        raise AssertionError("a finished level was grown again")
+
+    again = contract_loop(g, cfg, never, at=str(tmp_path / "run"))
+    assert again.levels == whole.levels and again.rounds == whole.rounds
+    assert labels(again.components) == labels(whole.components)
+
+
+def test_incremental_components_outlive_the_session(spark, tmp_path):
+    from ballgraph.streaming.incremental import IncrementalComponents
+
+    pairs = lambda rows: spark.createDataFrame(rows, "src long, dst long")
+    first = IncrementalComponents(spark, str(tmp_path / "state"))
+    first.update(pairs([(1, 2), (5, 6)]), 0)
+    later = IncrementalComponents(spark, str(tmp_path / "state"))
+    later.update(pairs([(7, 8)]), 0)  # a batch that is run again changes nothing
+    later.update(pairs([(2, 5)]), 1)
+    assert {tuple(r) for r in later.labels.collect()} == {(1, 1), (2, 1), (5, 1), (6, 1)}
+
+
+def test_costs_of_stages_and_their_sink(spark, tmp_path):
+    from ballgraph.sources.tables import write_runs
+
+    spark.range(1000).repartition(4).groupBy((F.col("id") % 7).alias("k")).count().collect()
+    costs = measures.stage_costs(spark)
+    assert costs["tasks"] > 0 and costs["shuffle_bytes"] > 0 and costs["skew"] >= 1
+    assert measures.speedup_vs_best_serial({"a": 8.0, "b": 6.0}, {"c": 3.0, "d": 2.0}) == 3.0
+    for _ in range(2):
+        write_runs(spark.createDataFrame([("m", "g", 0.2, 8, 0, "push", 1.5)], measures.RUNS), str(tmp_path / "runs"), "json")
+    assert spark.read.json(str(tmp_path / "runs")).count() == 2
