@@ -101,15 +101,20 @@ def local_forests(g: Graph, partitions: int | None = None) -> DataFrame:
     return own.withColumn("owner", owner).groupBy("owner").applyInArrow(_merged_forest, "src long, dst long")
 
 
-def forest_locked(g: Graph, partitions: int | None = None) -> DataFrame:
+def forest_locked(g: Graph, partitions: int | None = None, gather_rows: int = HELD) -> DataFrame:
     """Union-find in every partition, then among the owners of roots, round by round until no arc joins two trees.
 
     In a round the task that owns a root hooks it to its smallest smaller neighbour, which no other task may
-    do; trees are flattened and arcs inside a tree go. No step gathers all arcs in one task.
+    do; trees are flattened and arcs inside a tree go. Forests of up to ``gather_rows`` counted arcs (16 bytes
+    each) are joined in one task instead, as a round costs four jobs however few its arcs; 0: never.
     """
     from ballgraph.operators.hooking import hook_and_shrink
 
-    return _with_isolated(g, hook_and_shrink(local_forests(g, partitions)))
+    scratch = Scratch(g.vertices.sparkSession, "forests")
+    forests = scratch.write(local_forests(g, partitions), "forests")
+    if scratch.observed["rows"] <= gather_rows:
+        return _with_isolated(g, forests.repartition(1).mapInArrow(_local_labels, "id long, component long"))
+    return _with_isolated(g, hook_and_shrink(forests))
 
 
 def spanning_forest(g: Graph) -> DataFrame:

@@ -291,6 +291,10 @@ for graph, names in MORE_BASELINES.items():
         register(f"{method}_{graph}", lambda spark, sf_dir, m=method, g=graph: baselines.METHODS[m](build(g, spark, sf_dir)), oracles.components_sql(graph))
 
 
+for graph in ("random1", "rmat"):
+    register(f"forest_locked_rounds_{graph}", lambda spark, sf_dir, g=graph: baselines.forest_locked(build(g, spark, sf_dir), gather_rows=0), oracles.components_sql(graph))
+
+
 def _some_components(spark: SparkSession, sf_dir: str) -> DataFrame:
     labels = baselines.forest_locked(build("random1", spark, sf_dir))
     return component_of(labels, spark.createDataFrame([(0,), (1,)], "id long"))
