@@ -168,6 +168,7 @@ def repeated_passages(docs: DataFrame, id_column: str = "doc_id", text_column: s
     )
     classes = scratch.write(classes, "classes")
     several = classes.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key")
+    several = scratch.write(several, "several")  # a table again, for the same reason
     wanted = classes.join(several, "key", "left_semi").groupBy("low").agg(F.collect_list(F.struct("key", "piece", "low", "high", "id", "last_id", "spot")).alias("classes"))
     texts = keyed.select("doc", "text").join(wanted, F.col("doc") == F.col("low")).select("text", "classes")
     cut = texts.mapInArrow(_stretches(least, gram), "key long, piece long, low long, high long, id long, last_id long, first int, stretches array<long>")
