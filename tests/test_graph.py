@@ -375,3 +375,19 @@ def test_costs_of_stages_and_their_sink(spark, tmp_path):
     for _ in range(2):
         write_runs(spark.createDataFrame([("m", "g", 0.2, 8, 0, "push", 1.5)], measures.RUNS), str(tmp_path / "runs"), "json")
     assert spark.read.json(str(tmp_path / "runs")).count() == 2
+
+
+def test_items_in_documents_whatever_their_words(spark, tmp_path):
+    docs = [(1, "a b c d e f"), (2, "xa b cy"), (3, None), (4, ""), (5, "b b b b b"), (6, "long one two three four end")]
+    items = [(1, "a b"), (2, "a b c"), (3, ""), (4, None), (5, "b b b"), (6, "ne two three fo"), (7, "e f g"), (8, "d e"), (9, "a b c d e f"), (10, "b  b")]
+    spark.createDataFrame(docs, "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame(items, "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    want = {(2 * d, 2 * i + 1) for d, text in docs for i, item in items if text is not None and item is not None and item in text}
+    for block in (100_000, 2):
+        g = graphs.doc_benchmark(spark, str(tmp_path), block=block)
+        assert {tuple(sorted(r, key=lambda v: v % 2)) for r in g.edges.collect()} == want
+
+
+def test_nearest_vectors_do_not_depend_on_the_block(spark, small):
+    whole, parts = (graphs.embedding_nn(spark, small, block=b) for b in (20_000, 20))
+    assert {tuple(r) for r in whole.edges.collect()} == {tuple(r) for r in parts.edges.collect()}
