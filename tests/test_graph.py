@@ -11,7 +11,7 @@ from ballgraph import queries
 from ballgraph.config import RunConfig
 from ballgraph.operators import baselines, measures, schedules, traverse
 from ballgraph.operators.contract import canonicalize, compose_labels, connected_components, contract, contract_loop, grow_exact, renumber_dense
-from ballgraph.operators.decompose import decompose, exact_shift, filter_edges
+from ballgraph.operators.decompose import _sized, decompose, exact_shift, filter_edges
 from ballgraph.operators.hooking import hook_and_shrink
 from ballgraph.plans import oracles
 from ballgraph.plans.graph import Graph, adjacency, index_vertices, normalize, settle, shuffle_labels, subgraph
@@ -391,3 +391,8 @@ def test_items_in_documents_whatever_their_words(spark, tmp_path):
 def test_nearest_vectors_do_not_depend_on_the_block(spark, small):
     whole, parts = (graphs.embedding_nn(spark, small, block=b) for b in (20_000, 20))
     assert {tuple(r) for r in whole.edges.collect()} == {tuple(r) for r in parts.edges.collect()}
+
+
+def test_only_small_sides_pass_through_the_driver(spark):
+    hinted = lambda rows: "strategy=broadcast" in _sized(spark.range(3), rows, RunConfig())._jdf.queryExecution().analyzed().toString()
+    assert hinted(100_000) and not hinted(200_000)
