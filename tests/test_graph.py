@@ -396,3 +396,9 @@ def test_nearest_vectors_do_not_depend_on_the_block(spark, small):
 def test_only_small_sides_pass_through_the_driver(spark):
     hinted = lambda rows: "strategy=broadcast" in _sized(spark.range(3), rows, RunConfig())._jdf.queryExecution().analyzed().toString()
     assert hinted(100_000) and not hinted(200_000)
+
+
+def test_rmat_of_many_vertices_keeps_a_small_plan(spark, small):
+    plan = graphs.rmat(spark, small, bits=23).edges._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("md5(") == 2
+    assert differs(spark, lambda s, d: graphs.rmat(s, d, bits=20).edges, oracles.graph_ctes("rmat").replace("v AS", "WITH v AS", 1).replace(oracles._BITS, "20") + " SELECT src, dst FROM e", small) == ""
