@@ -33,6 +33,16 @@ TRIPLES = [*combinations(range(4), 3), *combinations(range(4, 8), 3)]
 BLOCK = 1 << 16
 
 
+def majority(hashes) -> int:
+    """The bits that are 1 in more than half of ``hashes``."""
+    counts = np.zeros(64, np.int64)
+    for at in range(0, len(hashes), BLOCK):
+        block = np.array(hashes[at : at + BLOCK], ">u8").view(np.uint8).reshape(-1, 8)
+        counts += np.unpackbits(block, axis=1).sum(axis=0, dtype=np.int64)
+    bits = counts * 2 > len(hashes)
+    return int.from_bytes(np.packbits(bits).tobytes(), "big")
+
+
 def fingerprint(text: str | None, shingle: int = 3) -> int:
     """The 64-bit SimHash of the word shingles of ``text``; 0 without a word."""
     import xxhash
@@ -49,12 +59,7 @@ def fingerprint(text: str | None, shingle: int = 3) -> int:
         starts = ends - lengths
         cut = map(slice, starts[: 1 - shingle].tolist(), ends[shingle - 1 :].tolist())
         hashes = list(map(xxhash.xxh64_intdigest, map(joined.__getitem__, cut), repeat(42)))
-    counts = np.zeros(64, np.int64)
-    for at in range(0, len(hashes), BLOCK):
-        block = np.array(hashes[at : at + BLOCK], ">u8").view(np.uint8).reshape(-1, 8)
-        counts += np.unpackbits(block, axis=1).sum(axis=0, dtype=np.int64)
-    bits = counts * 2 > len(hashes)
-    return int.from_bytes(np.packbits(bits).tobytes(), "big")
+    return majority(hashes)
 
 
 def fingerprints(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text", shingle: int = 3) -> DataFrame:

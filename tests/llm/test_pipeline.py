@@ -102,3 +102,15 @@ def test_line_stage_leaves_nothing_of_exact_copies(spark):
         seen |= set(chunks_of(lines))
         want[i] = "\n".join("\n".join(c) for c in keep)
     assert got == want
+
+
+def test_candidates_come_by_fingerprint(spark):
+    rng = random.Random(14)
+    fps = [rng.getrandbits(64) for _ in range(20)]
+    fps += [fps[0], *(f ^ sum(1 << b for b in rng.sample(range(64), n)) for f in fps[:8] for n in (1, 3, 4))]
+    rows = [(k, f - (1 << 64) if f >> 63 else f) for k, f in enumerate(fps)]
+    got = {tuple(sorted(r)) for r in near_copies._by_fingerprint(spark.createDataFrame(rows, "cls long, fp long")).collect()}
+    least = {f: k for k, f in reversed(list(enumerate(fps)))}
+    want = {tuple(sorted((least[f], k))) for k, f in enumerate(fps) if least[f] != k}
+    want |= {tuple(sorted((least[a], least[b]))) for a in least for b in least if 0 < (a ^ b).bit_count() <= 3}
+    assert got == want and len(want) > 16
