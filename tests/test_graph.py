@@ -402,3 +402,12 @@ def test_rmat_of_many_vertices_keeps_a_small_plan(spark, small):
     plan = graphs.rmat(spark, small, bits=23).edges._jdf.queryExecution().optimizedPlan().toString()
     assert plan.count("md5(") == 2
     assert differs(spark, lambda s, d: graphs.rmat(s, d, bits=20).edges, oracles.graph_ctes("rmat").replace("v AS", "WITH v AS", 1).replace(oracles._BITS, "20") + " SELECT src, dst FROM e", small) == ""
+
+
+def test_nearest_vectors_take_a_kernel_and_leave_odd_rows_out(spark, tmp_path):
+    rows = [(0, [1.0, 0.0], 0), (1, [0.9, 0.1], 0), (2, None, 0), (3, [1.0, None], 0), (4, [0.0, 1.0, 0.0], 0), (5, [float("nan"), 1.0], 0), (6, [1.0, 0.0], 0)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").write.parquet(f"{tmp_path}/embeddings.parquet")
+    g = graphs.embedding_nn(spark, str(tmp_path), block=3)
+    assert {tuple(sorted(r)) for r in g.edges.collect()} == {(0, 6), (0, 1)} and g.vertices.count() == 7
+    plan = g.edges._jdf.queryExecution().optimizedPlan().toString()
+    assert "MapInArrow" in plan and "zip_with" not in plan
