@@ -12,6 +12,7 @@ from ballgraph.config import RunConfig
 from ballgraph.operators import baselines, measures, schedules, traverse
 from ballgraph.operators.contract import canonicalize, compose_labels, connected_components, contract, contract_loop, grow_exact, renumber_dense
 from ballgraph.operators.decompose import _sized, decompose, exact_shift, filter_edges
+from ballgraph.operators import hooking
 from ballgraph.operators.hooking import hook_and_shrink
 from ballgraph.plans import oracles
 from ballgraph.plans.graph import Graph, adjacency, index_vertices, normalize, settle, shuffle_labels, subgraph
@@ -411,3 +412,15 @@ def test_nearest_vectors_take_a_kernel_and_leave_odd_rows_out(spark, tmp_path):
     assert {tuple(sorted(r)) for r in g.edges.collect()} == {(0, 6), (0, 1)} and g.vertices.count() == 7
     plan = g.edges._jdf.queryExecution().optimizedPlan().toString()
     assert "MapInArrow" in plan and "zip_with" not in plan
+
+
+def test_forests_of_long_paths_take_few_rounds(spark, monkeypatch):
+    rng, kept = random.Random(15), []
+    monkeypatch.setattr(hooking, "hook_and_shrink", lambda edges: kept.append(edges.count()) or hook_and_shrink(edges))
+    path = [(k, k + 1) for k in range(4000) if k % 1000 != 999]
+    g = graph(spark, path, n=4001)
+    got = {r["id"]: r["component"] for r in baselines.forest_locked(g, gather_rows=0).collect()}
+    assert got == {k: k // 1000 * 1000 for k in range(4001)} and sum(kept) < 100
+    mixed = [(rng.randrange(600), rng.randrange(600)) for _ in range(400)]
+    g = graph(spark, mixed, n=600)
+    assert measures.same_partition(baselines.forest_locked(g, gather_rows=0), baselines.serial_forest(g))
