@@ -424,3 +424,15 @@ def test_forests_of_long_paths_take_few_rounds(spark, monkeypatch):
     mixed = [(rng.randrange(600), rng.randrange(600)) for _ in range(400)]
     g = graph(spark, mixed, n=600)
     assert measures.same_partition(baselines.forest_locked(g, gather_rows=0), baselines.serial_forest(g))
+
+
+def test_a_level_of_a_search_meets_the_last_two_only(spark, monkeypatch):
+    plans, write = [], traverse.Scratch.write
+    monkeypatch.setattr(traverse.Scratch, "write", lambda self, df, name, *a, **k: plans.append((name, " ".join(df.inputFiles()) + "/")) or write(self, df, name, *a, **k))
+    g = graph(spark, [(k, k + 1) for k in range(8)] + [(0, 20), (20, 21)], n=23)
+    for compact in (1_000_000, 0):
+        got = {r["id"]: (r["dist"], r["parent"]) for r in traverse.bfs(g, 0, n=11, compact_vertices=compact).collect()}
+        assert got == {0: (0, 0), **{k: (k, k - 1) for k in range(1, 9)}, 20: (1, 0), 21: (2, 20)}
+    levels = [p for name, p in plans if name == "level6"]
+    assert len(levels) == 2 and all("/level5/" in p and "/level3/" not in p for p in levels)
+    assert any(name.startswith("live") for name, _ in plans)
