@@ -114,3 +114,46 @@ def test_candidates_come_by_fingerprint(spark):
     want = {tuple(sorted((least[f], k))) for k, f in enumerate(fps) if least[f] != k}
     want |= {tuple(sorted((least[a], least[b]))) for a in least for b in least if 0 < (a ^ b).bit_count() <= 3}
     assert got == want and len(want) > 16
+
+
+def test_list_pairs_do_not_grow_with_the_square_of_a_group(spark, monkeypatch):
+    """Near copies, some of them not linked, and texts that share a long passage: few pairs are made, and the groups stay right."""
+    made = []
+
+    def group(size):
+        rng, rows = random.Random(15), []
+        say = lambda: f"w{rng.randrange(1 << 40)}"
+        base, passage = [say() for _ in range(150)], [say() for _ in range(60)]
+        rows += [(k, " ".join(edited(rng, base, rng.randint(2, 4) if k % 9 else 12, say))) for k in range(size)]
+        return rows + [(1000 + k, " ".join([say() for _ in range(30)] + passage)) for k in range(size // 2)]
+
+    def counted(*names):
+        for name in names:
+            real = getattr(near_copies, name)
+
+            def run(*a, real=real):
+                out = real(*a)
+                made[-1] += out.count()
+                return out
+
+            monkeypatch.setattr(near_copies, name, run)
+
+    counted("_met", "_starred")
+    for size in (60, 240):
+        made.append(0)
+        rows = group(size)
+        df = spark.createDataFrame(rows, "doc_id long, text string")
+        got = [r["doc_id"] for r in near_copies.one_of_each_group(df, list_limit=16).collect()]
+        assert sorted(got) == groups_of(rows)
+    assert made[1] <= 8 * made[0] and made[1] <= 40 * 360
+
+
+@pytest.mark.parametrize("seed", range(1))
+def test_order_and_lists_before_lose_no_pair(spark, seed):
+    """Texts made of few passages share many lists in a row; every group is as by all pairs."""
+    rng = random.Random(seed)
+    say = lambda: f"w{rng.randrange(900)}"
+    passages = [[say() for _ in range(rng.randint(6, 30))] for _ in range(9)]
+    rows = [(k, " ".join(sum(rng.sample(passages, rng.randint(2, 5)), []) + [say() for _ in range(rng.randint(0, 4))])) for k in range(150)]
+    got = [r["doc_id"] for r in near_copies.one_of_each_group(spark.createDataFrame(rows, "doc_id long, text string"), list_limit=8).collect()]
+    assert sorted(got) == groups_of(rows) and len(got) < 150
