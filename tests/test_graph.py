@@ -230,6 +230,34 @@ def test_levels_in_one_task_are_those_of_the_rounds(spark, options):
     assert labels(local.components) == labels(spread.components)
 
 
+@pytest.mark.parametrize(
+    "options",
+    [
+        {"tie": "min"},
+        {"tie": "any", "compact_vertices": 0},
+        {"direction": "hybrid", "pull_threshold": 0.05},
+        {"edge_mode": "deferred", "schedule": "exponential"},
+    ],
+)
+def test_the_last_rounds_of_a_level_in_one_task_are_those_of_the_jobs(spark, options):
+    rng = random.Random(8)
+    edges = [(k, k + 1) for k in range(60)] + [(70 + rng.randrange(30), 70 + rng.randrange(30)) for _ in range(60)]
+    g = settle(graph(spark, edges, 120))
+    spread, late = RunConfig(beta=0.4, local_rows=0, **options), RunConfig(beta=0.4, local_rows=250, **options)
+    assert sum(g.counted) > late.local_rows
+    jobs, rest = (decompose(g, schedules.start_times(g.vertices, cfg, 0), cfg) for cfg in (spread, late))
+    assert not jobs.seconds["rest"] and rest.seconds["rest"]
+    assert rest.rounds == jobs.rounds
+    assert sorted(map(tuple, rest.claims.collect())) == sorted(map(tuple, jobs.claims.collect()))
+    if jobs.kept is not None:
+        assert sorted(map(tuple, rest.kept.collect())) == sorted(map(tuple, jobs.kept.collect())) and jobs.kept.count()
+
+
+def test_a_graph_within_the_limit_keeps_its_rounds_as_jobs(spark):
+    g = settle(graph(spark, [(k, k + 1) for k in range(6)], 8))
+    assert not decompose(g, schedules.start_times(g.vertices, FAST, 0), FAST).seconds["rest"]
+
+
 def test_the_tail_takes_over_between_levels(spark, small):
     g = graphs.build("session_chain", spark, small)
     whole = contract_loop(g, FAST)
